@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from quartets.llm import decontam, knn, langid, mixing, sharding, urlfilter
+from quartets.llm import decontam, knn, langid, licences, mixing, neardup, pseudonyms, sharding, urlfilter
 from quartets.llm.common import small_batches, table
 
 URL_RULES = [("allow", "org/"), ("block", "example.org/es/"), ("block", "example.org/en/1"), ("allow", "com/fr/"), ("block", "com/de/")]
@@ -19,10 +19,19 @@ def op2_decontaminate(spark, sf_dir):
     return decontam.item_report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("longest_match")
 
 
+def op3_feistel_pseudonyms(spark, sf_dir):
+    return pseudonyms.pseudonymise(table(spark, sf_dir, "documents").select("doc_id", "text"), "a key for tests").select("doc_id", "text", "pii_count")
+
+
 def op5_pivotal_mix(spark, sf_dir):
     return mixing.mix_report(table(spark, sf_dir, "documents"))
 
 
+def op6_licence_rules(spark, sf_dir):
+    out = licences.scan(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return out.select("doc_id", F.array_join("licence_sentences", ",").alias("sentences"), F.array_join("licences", ",").alias("licences"), "licensed")
+
+
 def op7_url_templates(spark, sf_dir):
     pages = table(spark, sf_dir, "pages").select("page_id", "url")
     return urlfilter.filter_urls(pages, URL_RULES).select("page_id", "host", "path", "rule", "verdict", "template", "purity")
@@ -33,13 +42,18 @@ def op8_language(spark, sf_dir):
     return langid.language_report(table(spark, sf_dir, "documents").select("doc_id", "text", "lang"))
 
 
+def op9_probminhash(spark, sf_dir):
+    small_batches(spark)
+    return neardup.class_table(table(spark, sf_dir, "documents"))
+
+
 def op10_voronoi_topk(spark, sf_dir):
     rows = table(spark, sf_dir, "embeddings").select("vec_id", knn.integral("embedding").alias("v"))
     return knn.top_k(rows, is_query=F.col("vec_id") % 100 == 0)
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_extendible_shards, op2_decontaminate, op5_pivotal_mix, op7_url_templates, op8_language, op10_voronoi_topk)}
+    return {f.__name__: f for f in (op1_extendible_shards, op2_decontaminate, op3_feistel_pseudonyms, op5_pivotal_mix, op6_licence_rules, op7_url_templates, op8_language, op9_probminhash, op10_voronoi_topk)}
 
 
 #: DuckDB: the words of a text, lower-cased in A-Z only.
