@@ -1 +1,3 @@
 """Imports every module that registers queries."""
+
+from quartets.plans import brand, points  # noqa: F401
