@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from quartets.llm import decontam, knn, langid, licences, mixing, neardup, pseudonyms, sharding, urlfilter
+from quartets.llm import decontam, knn, langid, licences, mixing, neardup, pseudonyms, repeats, sharding, urlfilter
 from quartets.llm.common import small_batches, table
 
 URL_RULES = [("allow", "org/"), ("block", "example.org/es/"), ("block", "example.org/en/1"), ("allow", "com/fr/"), ("block", "com/de/")]
@@ -23,6 +23,11 @@ def op3_feistel_pseudonyms(spark, sf_dir):
     return pseudonyms.pseudonymise(table(spark, sf_dir, "documents").select("doc_id", "text"), "a key for tests").select("doc_id", "text", "pii_count")
 
 
+def op4_run_length_repeats(spark, sf_dir):
+    small_batches(spark)
+    return repeats.repeat_report(table(spark, sf_dir, "documents"))
+
+
 def op5_pivotal_mix(spark, sf_dir):
     return mixing.mix_report(table(spark, sf_dir, "documents"))
 
@@ -53,7 +58,7 @@ def op10_voronoi_topk(spark, sf_dir):
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_extendible_shards, op2_decontaminate, op3_feistel_pseudonyms, op5_pivotal_mix, op6_licence_rules, op7_url_templates, op8_language, op9_probminhash, op10_voronoi_topk)}
+    return {f.__name__: f for f in (op1_extendible_shards, op2_decontaminate, op3_feistel_pseudonyms, op4_run_length_repeats, op5_pivotal_mix, op6_licence_rules, op7_url_templates, op8_language, op9_probminhash, op10_voronoi_topk)}
 
 
 #: DuckDB: the words of a text, lower-cased in A-Z only.
