@@ -31,7 +31,7 @@ from quartets.llm.common import mix64, stored, utf8
 
 LENGTH, GRAM = 200, 64
 #: Distinct pieces of one anchor that go to a block, and bytes of pieces that a block is meant to hold.
-CROWD, BLOCK = 2000, 1 << 20
+CROWD, BLOCK = 1000, 1 << 18
 _P = np.uint64(0x9E3779B97F4A7C15)
 _P_INV = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 
@@ -114,21 +114,26 @@ class RunIndex:
         self.first = np.cumsum(sizes + 1) - sizes - 1
         x = np.frombuffer(b"\0".join(strings) + b"\0", np.uint8).astype(np.int64) + n
         x[self.first + sizes] = np.arange(n)  # each end is a symbol of its own, below all bytes
-        self.levels, span, deepest = [(1, x)], 1, int(sizes.max(initial=0)) + 1
-        rank = x
-        while span < deepest and (span == 1 or self._classes < len(x)):
-            ahead = np.zeros(len(x), np.int64)
-            ahead[:-span] = rank[span:]
-            code = rank * (rank.max() + 1) + ahead
-            order = np.argsort(code, kind="stable")
-            code = code[order]
+        deepest = int(sizes.max(initial=0)) + 1
+        bits = max(1, int(n + 256).bit_length())
+        step = 4 if bits * 4 <= 62 else 2
+        self.levels, span = [(1, x.astype(np.int32))] * (step - 1), step
+        code = np.zeros(len(x), np.int64)
+        for k in range(step):  # some symbols at once; beyond the last end there is nothing
+            code <<= bits
+            code[: len(x) - k] |= x[k:]
+        while True:
+            self.order = np.argsort(code)
+            code = code[self.order]
             new = np.concatenate(([0], np.cumsum(code[1:] != code[:-1])))
-            self._classes = int(new[-1]) + 1
             rank = np.empty(len(x), np.int64)
-            rank[order] = new
+            rank[self.order] = new
+            self.levels.append((span, rank.astype(np.int32)))
+            if span >= deepest or new[-1] + 1 == len(x):  # all differ: no two suffixes agree so far
+                break
+            code = rank * (new[-1] + 1)
+            code[: len(x) - span] += rank[span:]
             span *= 2
-            self.levels.append((span, rank))
-        self.order = np.argsort(rank, kind="stable")
         before = x[self.order - 1]  # of the first string, the last end: a symbol of its own too
         self.heads = np.flatnonzero(before[1:] != before[:-1]) + 1  # where a run begins, in suffix order
         self.size = len(x)
