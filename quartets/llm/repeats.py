@@ -31,7 +31,7 @@ from quartets.llm.common import mix64, stored, utf8
 
 LENGTH, GRAM = 200, 64
 #: Distinct pieces of one anchor that go to a block, and bytes of pieces that a block is meant to hold.
-CROWD, BLOCK = 1000, 1 << 18
+CROWD, BLOCK = 4000, 1 << 18
 _P = np.uint64(0x9E3779B97F4A7C15)
 _P_INV = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 
