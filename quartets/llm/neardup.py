@@ -25,12 +25,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from quartets.llm.common import WORD_BYTES, durable, mix64, utf8
+from quartets.llm.common import ARROW_ROWS, WORD_BYTES, durable, mix64, small_batches, utf8
 
 WORDS = 5
 BANDS, BAND_ROWS = 24, 6
 REGISTERS = BANDS * BAND_ROWS
 SIMILARITY = 0.8
+#: Pairs that go to a Python worker at once, with the bags of both.
+PAIR_ROWS = 32
 _P = np.uint64(0x9E3779B97F4A7C15)  # odd, so it has an inverse modulo 2^64
 _P_INV = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 _POWERS: dict[str, np.ndarray] = {}
@@ -223,6 +225,8 @@ def components(edges: DataFrame) -> DataFrame:
 
 def classes(docs: DataFrame, *, text: str = "text", id_col: str = "doc_id", similarity: float = SIMILARITY, leaders: int = 2) -> tuple[DataFrame, DataFrame]:
     """(signatures of all rows with words, key and label of every text that has a near copy)."""
+    spark = docs.sparkSession
+    small_batches(spark)
     sigs = durable(signatures(docs, text, id_col))
     rows = sigs.select("key", F.posexplode("bands").alias("band", "h"))
     buckets = rows.groupBy("band", "h").agg(F.min("key").alias("low"), F.max("key").alias("high")).where("low <> high").select("band", "h")
@@ -247,7 +251,9 @@ def classes(docs: DataFrame, *, text: str = "text", id_col: str = "doc_id", simi
         if tested is not None:
             new = new.join(tested, ["a", "b"], "left_anti")
         new = durable(new)
+        small_batches(spark, PAIR_ROWS)
         found = durable(verified(new, bags, similarity))
+        small_batches(spark, ARROW_ROWS)
         edges = found if edges is None else edges.unionByName(found)
         tested = new if tested is None else tested.unionByName(new)
         if not found.isEmpty() or labels is None:
