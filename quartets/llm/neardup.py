@@ -8,7 +8,8 @@ slowest register. Two registers agree with probability J_P, the probability Jacc
 from the shingle counts, decides.
 
 Equal texts are one node from the start. In a bucket, members are first compared with one leader, which
-is enough where all are alike; those that fail get a leader of their own, twice over. What is left are
+is enough where all are alike; those that neither match it nor are in its class by now get a
+leader of their own, four times over. What is left are
 members of one bucket in different classes, and only those pairs are all compared. So no pair within a
 class is spelled out, and no candidate pair across classes is left untested. Classes are the connected
 components of the links, found by alternating star contraction over checkpointed edges.
@@ -223,7 +224,7 @@ def components(edges: DataFrame) -> DataFrame:
     return labels.unionByName(star.select(F.col("b").alias("key"), F.col("b").alias("label")).distinct())
 
 
-def classes(docs: DataFrame, *, text: str = "text", id_col: str = "doc_id", similarity: float = SIMILARITY, leaders: int = 2) -> tuple[DataFrame, DataFrame]:
+def classes(docs: DataFrame, *, text: str = "text", id_col: str = "doc_id", similarity: float = SIMILARITY, leaders: int = 4) -> tuple[DataFrame, DataFrame]:
     """(signatures of all rows with words, key and label of every text that has a near copy)."""
     spark = docs.sparkSession
     small_batches(spark)
@@ -261,7 +262,11 @@ def classes(docs: DataFrame, *, text: str = "text", id_col: str = "doc_id", simi
         if turn + 1 < leaders:  # members that their bucket's leader did not take
             taken = pairs.join(found, ["a", "b"], "left_semi").select("bucket", F.col("b").alias("key"))
             first = heads.select("bucket", F.col("a").alias("key"))
-            open_ = durable(open_.join(taken.unionByName(first), ["bucket", "key"], "left_anti"))
+            left = open_.join(taken.unionByName(first), ["bucket", "key"], "left_anti")
+            # those that reached the leader's class by way of another bucket need no leader here either
+            named = left.join(labels, "key", "left").select("bucket", "key", F.coalesce("label", "key").alias("label"))
+            of_head = heads.join(labels, heads["a"] == labels["key"], "left").select("bucket", F.coalesce("label", "a").alias("label"))
+            open_ = durable(named.join(of_head, ["bucket", "label"], "left_anti").select("bucket", "key"))
     return sigs, labels
 
 
