@@ -7,10 +7,10 @@ slowest register. Two registers agree with probability J_P, the probability Jacc
 ``BAND_ROWS`` registers give buckets; texts that share a bucket are candidates, and J_P itself, computed
 from the shingle counts, decides.
 
-Equal texts are one node from the start. In a bucket, members are first compared with one leader, which
-is enough where all are alike; those that neither match it nor are in its class by now get a
-leader of their own, four times over. What is left are
-members of one bucket in different classes, and only those pairs are all compared. So no pair within a
+Equal texts are one node from the start. In a bucket, members are first compared with one leader, drawn
+anew from all members twice; those in the leader's class by then need no comparison. What is
+left are members of one bucket in different classes, and only those pairs are all compared: as rows in
+small buckets, in cells of bounded size in large ones. So no pair within a
 class is spelled out, and no candidate pair across classes is left untested. Classes are the connected
 components of the links, found by alternating star contraction over checkpointed edges.
 
@@ -34,6 +34,8 @@ REGISTERS = BANDS * BAND_ROWS
 SIMILARITY = 0.8
 #: Pairs that go to a Python worker at once, with the bags of both.
 PAIR_ROWS = 32
+#: Buckets of up to FEW texts spell out their pairs; larger ones are compared in cells of about BLOCK by BLOCK texts.
+FEW, BLOCK = 12, 256
 _P = np.uint64(0x9E3779B97F4A7C15)  # odd, so it has an inverse modulo 2^64
 _P_INV = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 _POWERS: dict[str, np.ndarray] = {}
@@ -199,6 +201,70 @@ def verified(pairs: DataFrame, bags: DataFrame, similarity: float) -> DataFrame:
     return full.mapInArrow(run, "a binary, b binary")
 
 
+def _sized(named: DataFrame) -> DataFrame:
+    """bucket, members, main (the label most of them have), others (members with another label)."""
+    per = named.groupBy("bucket", "label").agg(F.count(F.lit(1)).alias("n"))
+    return per.groupBy("bucket").agg(F.sum("n").alias("members"), F.max(F.struct("n", "label")).alias("m")).select("bucket", "members", F.col("m.label").alias("main"), (F.col("members") - F.col("m.n")).alias("others"))
+
+
+def linked(bags: list, labels: list, one: np.ndarray, all_: np.ndarray, similarity: float) -> list[tuple[int, int]]:
+    """Links of the rows `one` to the rows `all_` with other labels, one link for each two labels.
+
+    With shares p and q of a text's weight, J_P is at most the sum of min(min(p, q), max(p, q) / (2 - J_N)),
+    J_N being the sum of min(p, q); what passes that bound is computed exactly.
+    """
+    parts = [np.frombuffer(x, np.uint64) for x in bags]
+    size = np.array([len(x) for x in parts])
+    flat = np.concatenate(parts)
+    ids = np.unique(flat >> np.uint64(16), return_inverse=True)[1]
+    weight = (flat & np.uint64(0xFFFF)).astype(np.float64)
+    ahead = np.cumsum(size) - size
+    share = weight / np.repeat(np.add.reduceat(weight, ahead), size)
+    take = np.concatenate([np.arange(ahead[i], ahead[i] + size[i]) for i in all_])
+    ids_c, q, n = ids[take], share[take], size[all_]
+    starts = np.cumsum(n) - n
+    named = np.unique(np.array(labels, object), return_inverse=True)[1]
+    dense, done, out = np.zeros(ids.max() + 1), set(), []
+    for a in one:
+        mine = slice(ahead[a], ahead[a] + size[a])
+        dense[ids[mine]] = share[mine]
+        p = dense[ids_c]
+        dense[ids[mine]] = 0
+        low = np.minimum(p, q)
+        rest = np.repeat(2 - np.add.reduceat(low, starts), n)
+        bound = np.add.reduceat(np.minimum(low, np.maximum(p, q) / rest), starts)
+        for b in all_[(bound >= similarity - 1e-9) & (named[all_] != named[a])]:
+            two = (min(named[a], named[b]), max(named[a], named[b]))
+            if two not in done and probability_jaccard(parts[a], parts[b]) >= similarity - 1e-12:
+                done.add(two)
+                out.append((a, b))
+    return out
+
+
+def across(named: DataFrame, sized: DataFrame, bags: DataFrame, similarity: float) -> DataFrame:
+    """Links (a, b) between members of a bucket with different labels, for buckets of any size.
+
+    Members outside the main label meet all members, in cells of about BLOCK by BLOCK texts; each cell is a
+    group of its own, so no task holds a bucket and no pair becomes a row.
+    """
+    both = named.join(sized, "bucket").withColumn("rows", F.ceil(F.col("others") / BLOCK)).withColumn("cols", F.ceil(F.col("members") / BLOCK))
+    row, col = F.pmod(F.xxhash64("key", F.lit("r")), F.col("rows")), F.pmod(F.xxhash64("key", F.lit("c")), F.col("cols"))
+    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.col(n) - 1))
+    ones = both.where("label <> main").select("bucket", row.alias("r"), every("cols").alias("c"), F.lit(True).alias("one"), "key", "label")
+    alls = both.select("bucket", every("rows").alias("r"), col.alias("c"), F.lit(False).alias("one"), "key", "label")
+
+    def run(cell: pa.Table) -> pa.Table:
+        one = cell.column("one").to_numpy(zero_copy_only=False)
+        key = cell.column("key").to_pylist()
+        good = []
+        if one.any() and not one.all():
+            good = linked(cell.column("bag").to_pylist(), cell.column("label").to_pylist(), np.flatnonzero(one), np.flatnonzero(~one), similarity)
+        ends = [sorted((key[i], key[j])) for i, j in good]
+        return pa.table({"a": pa.array([x for x, _ in ends], pa.binary()), "b": pa.array([x for _, x in ends], pa.binary())})
+
+    return ones.unionByName(alls).join(bags, "key").groupBy("bucket", "r", "c").applyInArrow(run, "a binary, b binary")
+
+
 def _print_of(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(20,0)"))).first())
 
@@ -224,7 +290,7 @@ def components(edges: DataFrame) -> DataFrame:
     return labels.unionByName(star.select(F.col("b").alias("key"), F.col("b").alias("label")).distinct())
 
 
-def classes(docs: DataFrame, *, text: str = "text", id_col: str = "doc_id", similarity: float = SIMILARITY, leaders: int = 4) -> tuple[DataFrame, DataFrame]:
+def classes(docs: DataFrame, *, text: str = "text", id_col: str = "doc_id", similarity: float = SIMILARITY, leaders: int = 2) -> tuple[DataFrame, DataFrame]:
     """(signatures of all rows with words, key and label of every text that has a near copy)."""
     spark = docs.sparkSession
     small_batches(spark)
@@ -235,38 +301,38 @@ def classes(docs: DataFrame, *, text: str = "text", id_col: str = "doc_id", simi
     some = members.select("key").distinct()
     texts = docs.select(F.unhex(F.md5(F.col(text))).alias("key"), F.col(text).alias("text")).join(some, "key", "left_semi")
     bags = durable(payloads(texts.dropDuplicates(["key"])))
-    edges, tested, labels = None, None, None
-    open_ = members
+    tested, labels = None, None
     for turn in range(leaders + 1):
-        known = members if labels is None else members.join(labels, "key", "left")
-        if turn < leaders:
-            heads = open_.groupBy("bucket").agg(F.min("key").alias("a"))
-            pairs = open_.join(heads, "bucket").where("key > a").select("bucket", "a", F.col("key").alias("b"))
+        if labels is None:
+            named = members.withColumn("label", F.col("key"))
+        else:
+            named = members.join(labels, "key", "left").select("bucket", "key", F.coalesce("label", "key").alias("label"))
+        ends = named.groupBy("bucket").agg(F.min("label").alias("l1"), F.max("label").alias("l2")).where("l1 <> l2").select("bucket")
+        named = durable(named.join(ends, "bucket"))  # a bucket within one class has nothing left to tell
+        if turn < leaders:  # any member may lead, so a large class leads most of its buckets
+            draw = F.struct(F.xxhash64("key", F.lit(turn)).alias("draw"), "key", "label")
+            other = named.groupBy("bucket").agg(F.min(draw).alias("lead")).select("bucket", F.col("lead.key").alias("b"), F.col("lead.label").alias("label_b"))
+            pairs = named.join(other, "bucket").where("label <> label_b")
         else:  # all that share a bucket but no class
-            named = known.select("bucket", "key", F.coalesce("label", "key").alias("label")).distinct()
-            mixed = named.groupBy("bucket").agg(F.min("label").alias("l1"), F.max("label").alias("l2")).where("l1 <> l2").select("bucket")
-            named = named.join(mixed, "bucket")
-            other = named.select("bucket", F.col("key").alias("b"), F.col("label").alias("label_b"))
-            pairs = named.join(other, "bucket").where("key < b and label <> label_b").select("bucket", F.col("key").alias("a"), "b")
-        new = pairs.select("a", "b").distinct()
+            sized = _sized(named)
+            few = named.join(sized.where(F.col("members") <= FEW).select("bucket"), "bucket")
+            other = few.select("bucket", F.col("key").alias("b"), F.col("label").alias("label_b"))
+            pairs = few.join(other, "bucket").where("key < b and label <> label_b")
+        new = pairs.select(F.least("key", "b").alias("a"), F.greatest("key", "b").alias("b")).distinct()
         if tested is not None:
             new = new.join(tested, ["a", "b"], "left_anti")
         new = durable(new)
         small_batches(spark, PAIR_ROWS)
-        found = durable(verified(new, bags, similarity))
+        found = verified(new, bags, similarity)
+        if turn == leaders:
+            found = found.unionByName(across(named, sized.where(F.col("members") > FEW), bags, similarity))
+        found = durable(found)
         small_batches(spark, ARROW_ROWS)
-        edges = found if edges is None else edges.unionByName(found)
         tested = new if tested is None else tested.unionByName(new)
-        if not found.isEmpty() or labels is None:
-            labels = durable(components(edges))
-        if turn + 1 < leaders:  # members that their bucket's leader did not take
-            taken = pairs.join(found, ["a", "b"], "left_semi").select("bucket", F.col("b").alias("key"))
-            first = heads.select("bucket", F.col("a").alias("key"))
-            left = open_.join(taken.unionByName(first), ["bucket", "key"], "left_anti")
-            # those that reached the leader's class by way of another bucket need no leader here either
-            named = left.join(labels, "key", "left").select("bucket", "key", F.coalesce("label", "key").alias("label"))
-            of_head = heads.join(labels, heads["a"] == labels["key"], "left").select("bucket", F.coalesce("label", "a").alias("label"))
-            open_ = durable(named.join(of_head, ["bucket", "label"], "left_anti").select("bucket", "key"))
+        if labels is None:
+            labels = durable(components(found))
+        elif not found.isEmpty():  # the stars so far say all that older links say
+            labels = durable(components(labels.select(F.col("key").alias("a"), F.col("label").alias("b")).unionByName(found)))
     return sigs, labels
 
 

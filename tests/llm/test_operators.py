@@ -56,6 +56,39 @@ def test_near_copies_join_and_others_do_not(spark):
     assert {r.doc_id for r in neardup.keep_one(docs).collect()} == {1, 3, 5, 6}
 
 
+def test_links_across_classes_equal_all_pairs(spark, monkeypatch):
+    import numpy as np
+    import pyarrow as pa
+    import random
+
+    from quartets.llm.common import utf8
+
+    monkeypatch.setattr(neardup, "BLOCK", 8)
+    monkeypatch.setattr(neardup, "FEW", 3)
+    rnd = random.Random(11)
+    base = [f"w{i}" for i in range(120)]
+    texts = []
+    for _ in range(80):
+        words = list(base)
+        for _ in range(rnd.randint(0, 5)):
+            words[rnd.randrange(len(words))] = f"x{rnd.random()}"
+        texts.append(" ".join(words + base[:6] * rnd.randint(0, 1)))
+    doc, element, weight = neardup.counted(*neardup.shingles(*utf8(pa.array(texts))))
+    bags = [((element[doc == i] << np.uint64(16)) | weight[doc == i].astype(np.uint64)) for i in range(len(texts))]
+    signs = neardup.bands_of(neardup.sketch(doc, element, weight, len(texts)))
+    up = list(range(len(texts)))
+    for i in range(len(texts)):
+        for j in range(i):
+            if (signs[i] == signs[j]).any() and neardup.probability_jaccard(bags[i], bags[j]) >= 0.8:
+                a, b = up[i], up[j]
+                up = [min(a, b) if x in (a, b) else x for x in up]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    for turns in (0, 2):
+        got = {r.doc_id: r.class_id for r in neardup.class_table(docs, leaders=turns).collect()}
+        assert [got[i] for i in range(len(texts))] == up
+    assert 1 < len(set(up)) < len(texts)
+
+
 def test_decontamination(spark):
     item = " ".join(f"q{i}" for i in range(14))
     docs = spark.createDataFrame([(1, f"before words {item.upper()} after"), (2, "clean text"), (3, None)], "doc_id long, text string")
