@@ -8,7 +8,7 @@ slowest register. Two registers agree with probability J_P, the probability Jacc
 from the shingle counts, decides.
 
 Equal texts are one node from the start. In a bucket, members are first compared with one leader, drawn
-anew from all members twice; those in the leader's class by then need no comparison. What is
+from all members; those in the leader's class by then need no comparison. What is
 left are members of one bucket in different classes, and only those pairs are all compared: as rows in
 small buckets, in cells of bounded size in large ones. So no pair within a
 class is spelled out, and no candidate pair across classes is left untested. Classes are the connected
@@ -290,7 +290,7 @@ def components(edges: DataFrame) -> DataFrame:
     return labels.unionByName(star.select(F.col("b").alias("key"), F.col("b").alias("label")).distinct())
 
 
-def classes(docs: DataFrame, *, text: str = "text", id_col: str = "doc_id", similarity: float = SIMILARITY, leaders: int = 2) -> tuple[DataFrame, DataFrame]:
+def classes(docs: DataFrame, *, text: str = "text", id_col: str = "doc_id", similarity: float = SIMILARITY, leaders: int = 1) -> tuple[DataFrame, DataFrame]:
     """(signatures of all rows with words, key and label of every text that has a near copy)."""
     spark = docs.sparkSession
     small_batches(spark)
