@@ -3,7 +3,8 @@
 1. Equal whole texts are one text with a count.
 2. Each window of ``length`` bytes is dealt by the least hash of its ``GRAM``-byte grams. Successive windows
    with one such anchor are a piece, a string of bounded size; equal windows have equal anchors, whatever
-   document holds them, so an anchor seen once needs no index. Only (text, anchor, place) is shuffled here.
+   document holds them, so an anchor seen once needs an index only if its piece may hold a window twice: its
+   anchor then rules on after a window that begins with it. Only (text, anchor, place) is shuffled here.
 3. Pieces of the other anchors are cut out, and equal pieces are one piece with a count: all of it repeats.
 4. Distinct pieces are dealt by anchor to blocks of bounded size. A block sorts the suffixes of its pieces,
    takes the Burrows-Wheeler transform and keeps its runs: where the preceding symbol changes between two
@@ -47,11 +48,12 @@ def grams(x: np.ndarray, k: int) -> np.ndarray:
     return mix64((sums[k:] - sums[:-k]) * _powers(_P_INV, n)[:n])
 
 
-def anchors(x: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Anchor, start and number of windows of the pieces of one text."""
+def anchors(x: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Anchor, start and number of windows of the pieces of one text, and whether one may hold a window twice."""
     if len(x) < length:
-        return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
-    m, width, span = grams(x, gram), length - gram + 1, 1
+        return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, bool)
+    h, width, span = grams(x, gram), length - gram + 1, 1
+    m = h
     while span * 2 <= width:
         m = np.minimum(m[:-span], m[span:])
         span *= 2
@@ -64,7 +66,11 @@ def anchors(x: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarr
         parts = -(-run // width)
         again = np.repeat(start, parts) + (np.arange(parts.sum()) - np.repeat(np.cumsum(parts) - parts, parts)) * width
         start, run = again, np.diff(np.concatenate((again, [len(m)])))
-    return m[start], start, run
+    # of two equal windows of a piece, the first has the anchor before the second does: some window of the
+    # piece begins with the anchor, and the next one still has it
+    again = h[: len(m)] == m
+    again[start + run - 1] = False
+    return m[start], start, run, np.logical_or.reduceat(again, start)
 
 
 def _texts(batch, column: int):
@@ -75,16 +81,16 @@ def _texts(batch, column: int):
 
 
 def pieces_of(texts: DataFrame, length: int, gram: int) -> DataFrame:
-    """key, anchor, start, windows."""
+    """key, anchor, start, windows, twice."""
 
     def run(batches):
         for batch in batches:
             for i, x in enumerate(_texts(batch, 1)):
-                a, start, n = anchors(x, length, gram)
+                a, start, n, twice = anchors(x, length, gram)
                 if len(a):
-                    yield pa.RecordBatch.from_arrays([pa.array([batch.column(0)[i].as_py()] * len(a), pa.binary()), pa.array(a.astype(np.int64)), pa.array(start.astype(np.int32)), pa.array(n.astype(np.int32))], names=["key", "anchor", "start", "windows"])
+                    yield pa.RecordBatch.from_arrays([pa.array([batch.column(0)[i].as_py()] * len(a), pa.binary()), pa.array(a.astype(np.int64)), pa.array(start.astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(twice)], names=["key", "anchor", "start", "windows", "twice"])
 
-    return texts.select("key", "text").mapInArrow(run, "key binary, anchor long, start int, windows int")
+    return texts.select("key", "text").mapInArrow(run, "key binary, anchor long, start int, windows int, twice boolean")
 
 
 def cut_out(texts: DataFrame, length: int) -> DataFrame:
@@ -204,11 +210,11 @@ def repeated(docs: DataFrame, *, text: str = "text", length: int = LENGTH, gram:
     texts = stored(docs.select(F.unhex(F.md5(full)).alias("key"), full.alias("text")).groupBy("key").agg(F.first("text").alias("text"), F.count(F.lit(1)).alias("copies")))
     work = texts.where(F.octet_length("text") >= length)
     places = pieces_of(work, length, gram)
-    often = places.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("anchor")
+    often = places.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.max("twice").alias("twice")).where("n > 1 or twice").select("anchor")
     mine = places.join(often, "anchor").groupBy("key").agg(F.collect_list(F.struct("anchor", "start", "windows")).alias("places"))
     found = stored(cut_out(work.join(mine, "key"), length).withColumn("id", F.unhex(F.md5("piece"))))
     distinct = stored(found.groupBy("id").agg(F.first("anchor").alias("anchor"), F.first("piece").alias("piece"), F.count(F.lit(1)).alias("n")))
-    per = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("pieces"), F.sum(F.octet_length("piece")).alias("bytes")).where("pieces > 1")
+    per = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("pieces"), F.sum(F.octet_length("piece")).alias("bytes"), F.max("n").alias("most")).where("pieces > 1 or most = 1").drop("most")  # one piece, once: it may hold a window twice
     sums = per.where(F.col("pieces") <= CROWD).agg(F.sum("bytes")).first()[0] or 0
     marked = distinct.where("n = 1").join(per.drop("bytes"), "anchor", "left_semi").select("anchor", "id")
     some = distinct.join(per.drop("bytes"), "anchor")

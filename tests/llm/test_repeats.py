@@ -48,3 +48,26 @@ def test_empty_table_and_columns(spark):
     docs = spark.createDataFrame([(1, None, "k"), (1, "z" * 10, "s")], "doc_id long, text string, spans string")
     out = repeats.remove(docs)
     assert out.columns == docs.columns and out.count() == 2
+
+
+def test_strings_that_overlap_themselves(spark):
+    rnd = random.Random(7)
+    word = lambda n: "".join(rnd.choice("abcdefgh ") for _ in range(n))
+    texts = ["x" * 250, "y" * 200, "z" * 201, "ha " * 80, word(60) * 5]
+    for period in (1, 2, 7, 60, 100, 135, 136):
+        unit = word(period)
+        for size in (199 + period, 200 + period, 201 + period, 336, 337, 338):
+            passage = (unit * 400)[:size]
+            texts += [passage + "#", word(150) + passage + word(90)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    for some in (docs.where("doc_id < 5"), docs):
+        rows = {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in repeats.repeat_report(some).collect()}
+        assert [rows[i] for i in range(len(rows))] == brute(texts[: len(rows)], 200)
+
+
+def test_single_pieces_that_overlap_themselves(spark):
+    rnd = random.Random(8)
+    texts = ["".join(rnd.choice("abcdefgh ") for _ in range(60)) * 5 + str(i) for i in range(20)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    rows = {r.doc_id: r.n_removed for r in repeats.repeat_report(docs).collect()}
+    assert [rows[i] for i in range(20)] == [300] * 20
