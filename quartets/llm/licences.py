@@ -1,7 +1,10 @@
 """Licence scans by sentence rules, in SQL expressions only.
 
-A text is cut into sentences at line ends and after full stops; each is normalised (letters and digits in
-lower case, single blanks, dots inside numbers kept) and looked up among known licence sentences. The
+A text is normalised (letters and digits in lower case, blanks, dots inside numbers kept) with two kinds of
+marks: a stop after a full stop, at a blank line and at the ends; a break at a line end, after a colon or a
+semicolon, at a URL and after the number of a list item. A known licence sentence is found where it stands
+between two marks of any kind and runs over breaks only, so a wrapped sentence is found as well as a notice on
+a line of its own; a notice may be followed by a definition such as (the "License"). The
 identifiers found, in the order of the text, are then matched against the rules: a rule is an ordered
 sequence of identifiers, and holds where the sequence occurs without another known sentence in between.
 Of the rules that hold, one whose sequence lies within a longer rule that holds too is not reported.
@@ -12,6 +15,7 @@ an empty table gives no rows; columns of the input pass through, but for those t
 
 from __future__ import annotations
 
+import re
 from itertools import product
 
 from pyspark.sql import Column, DataFrame
@@ -46,21 +50,38 @@ RULES = [
     ("BSD-2-Clause", ("bsd.grant", "bsd.source", "bsd.binary")), ("BSD-3-Clause", ("bsd.grant", "bsd.source", "bsd.binary", "bsd.endorse")),
     ("Apache-2.0", ("notice.Apache-2.0", "apache.use", "apache.copy")), ("GPL-3.0-or-later", ("gpl.free", "gpl.hope")), ("GPL-3.0-or-later", ("gpl.free",)),
 ]
-#: A sentence ends at a line end, or after a full stop, ! or ? before a blank.
-ENDS = r"[\n\r]+|[.!?:;]+[ \t]+"
-OTHER = r"[^a-z0-9.]+|\.(?![0-9])"
+#: Marks, which no normalised text has: a sentence runs over breaks, not over stops.
+BREAK, STOP = "\u0001", "\u0002"
+STOPS = r"[.!?]+[\"'\u201d\u2019)\]]*(?=\s)|(?:\r\n?|\n)[^a-z0-9\r\n]*(?=[\r\n])(?!(?<=\r)\n)"
+BREAKS = r"[\r\n]+(?:[^a-z0-9\r\n\u0001\u0002]*(?:[0-9]{1,2}|[a-z]|[ivx]{1,4})\))?|[:;]+(?=\s)|https?://\S*"
+OTHER = r"[^a-z0-9.\u0001\u0002]+|\.(?![0-9])"
 
 
-def normalised(sentence: Column) -> Column:
-    return F.trim(F.regexp_replace(F.lower(sentence), OTHER, " "))
+def normalised(text: Column) -> Column:
+    """Words and marks of a text."""
+    out = F.translate(F.lower(text), BREAK + STOP, "  ")
+    for pattern, by in ((STOPS, STOP), (BREAKS, BREAK), (OTHER, " ")):
+        out = F.regexp_replace(out, pattern, by)
+    return F.concat(F.lit(STOP), out, F.lit(STOP))
+
+
+def _pattern() -> str:
+    """A known sentence, as group 1, between marks."""
+    gap, mark = f"[ {BREAK}]+", f"[{BREAK}{STOP}]"
+
+    def any_of(sentences):
+        return "(?:" + "|".join(re.escape(s.strip()).replace(r"\ ", gap) for s in sentences) + ")"
+
+    notice = any_of(LEADS) + gap + any_of(NAMES)
+    definition = f"(?={gap}(?:the{gap})?license *{mark}| *{mark})"
+    return f"{mark} *({any_of(TEXTS.values())}(?= *{mark})|{notice}{definition})"
 
 
 def identifiers(text: Column) -> Column:
     """Identifiers of the known sentences of a text, in order."""
     known = F.create_map(*[F.lit(x) for pair in SENTENCES.items() for x in pair])
-    # two blanks in a row come from a dot beside another mark
-    found = F.transform(F.split(F.coalesce(text, F.lit("")), ENDS), lambda s: F.when(F.length(s) < 4000, F.element_at(known, F.regexp_replace(normalised(s), " +", " "))))
-    return F.filter(found, lambda x: x.isNotNull())
+    found = F.regexp_extract_all(normalised(F.coalesce(text, F.lit(""))), F.lit(_pattern()), F.lit(1))
+    return F.transform(found, lambda s: F.element_at(known, F.regexp_replace(s, f"[ {BREAK}]+", " ")))
 
 
 def _contains(inner: tuple, outer: tuple) -> bool:
@@ -70,7 +91,7 @@ def _contains(inner: tuple, outer: tuple) -> bool:
 def scan(docs: DataFrame, *, text: str = "text") -> DataFrame:
     """docs with licence_sentences (array), licences (array, sorted) and licensed (boolean)."""
     names = [c for c in docs.columns if c not in ("licence_sentences", "licences", "licensed", "_line")]
-    hint = F.coalesce(F.lower(F.col(text)).rlike("licen[sc]e|under |permission is hereby|redistribution|software"), F.lit(False))
+    hint = F.coalesce(F.lower(F.col(text)).rlike("licen[sc]e|under[^a-z0-9]|permission is hereby|redistribution|software"), F.lit(False))
     rows = docs.select(*names, F.when(hint, identifiers(F.col(text))).otherwise(F.array().cast("array<string>")).alias("licence_sentences"))
     rows = rows.withColumn("_line", F.concat(F.lit(" "), F.array_join("licence_sentences", " "), F.lit(" ")))
 

@@ -47,6 +47,83 @@ def test_licences(spark):
     assert got == [["MIT"], ["Apache-2.0"], ["CC-BY-NC-4.0"], ["MIT"], [], [], [], ["GPL-3.0"]]
 
 
+GPL = """This program is free software: you can redistribute it and/or modify
+it under the terms of the GNU General Public License as published by
+the Free Software Foundation, either version 3 of the License, or
+(at your option) any later version.
+
+This program is distributed in the hope that it will be useful,
+but WITHOUT ANY WARRANTY; without even the implied warranty of
+MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.  See the
+GNU General Public License for more details."""
+APACHE = """Copyright 2020 Some Body
+
+Licensed under the Apache License, Version 2.0 (the "License");
+you may not use this file except in compliance with the License.
+You may obtain a copy of the License at
+
+    http://www.apache.org/licenses/LICENSE-2.0
+
+Unless required by applicable law or agreed to in writing, software
+distributed under the License is distributed on an "AS IS" BASIS."""
+MIT = """MIT License
+
+Copyright (c) 2020 Some Body
+
+Permission is hereby granted, free of charge, to any person obtaining a copy
+of this software and associated documentation files (the "Software"), to deal
+in the Software without restriction, including without limitation the rights
+to use, copy, modify, merge, publish, distribute, sublicense, and/or sell
+copies of the Software, and to permit persons to whom the Software is
+furnished to do so, subject to the following conditions:
+
+The above copyright notice and this permission notice shall be included in all
+copies or substantial portions of the Software.
+
+THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR
+IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY,
+FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL ..."""
+BSD = """Redistribution and use in source and binary forms, with or without
+modification, are permitted provided that the following conditions are met:
+
+1. Redistributions of source code must retain the above copyright notice, this
+   list of conditions and the following disclaimer.
+
+{}2{} Redistributions in binary form must reproduce the above copyright notice,
+   this list of conditions and the following disclaimer in the documentation
+   and/or other materials provided with the distribution."""
+ENDORSE = """
+3. Neither the name of the copyright holder nor the names of its
+   contributors may be used to endorse or promote products derived from
+   this software without specific prior written permission."""
+
+
+def test_full_licence_texts(spark):
+    def unwrapped(text):
+        return "\n\n".join(" ".join(p.split()) for p in text.split("\n\n"))
+
+    gpl = [["gpl.free", "gpl.hope"], ["GPL-3.0-or-later"]]
+    apache = [["notice.Apache-2.0", "apache.use", "apache.copy"], ["Apache-2.0"]]
+    bsd = ["bsd.grant", "bsd.source", "bsd.binary"]
+    cases = []
+    for text, want in (
+        (GPL, gpl), (GPL.replace(":", ";"), gpl), (APACHE, apache), (MIT, [["mit.grant", "mit.notice", "mit.warranty"], ["MIT"]]),
+        (BSD.format("", "."), [bsd, ["BSD-2-Clause"]]), (BSD.format("(", ")"), [bsd, ["BSD-2-Clause"]]), (BSD.format("", ".") + ENDORSE, [bsd + ["bsd.endorse"], ["BSD-3-Clause"]]),
+    ):
+        cases += [(t, want) for t in (text, unwrapped(text), text.replace("\n", "\r\n"), text.replace("\n", " \n"), "# " + text.replace("\n", "\n# "), "/*\n * " + text.replace("\n", "\n * ") + "\n */")]
+    cases += [(" ".join(APACHE.split("\n", 2)[2].split()), apache), (" ".join(GPL.split()), gpl)]
+    cases += [
+        ("a line\nReleased under the MIT License\nmore words", [["notice.MIT"], ["MIT"]]),
+        ("Released under\nCC BY 4.0", [["notice.CC-BY-4.0"], ["CC-BY-4.0"]]),
+        ("Released under the\n\nMIT License", [[], []]), ("Released under. The MIT License", [[], []]), ("it is released under the MIT License", [[], []]),
+        ("Released under the MIT License for now", [[], []]),
+    ]
+    docs = spark.createDataFrame([(i, t) for i, (t, _) in enumerate(cases)], "doc_id long, text string")
+    got = [[r.licence_sentences, r.licences] for r in licences.scan(docs).orderBy("doc_id").collect()]
+    for (text, want), found in zip(cases, got):
+        assert found == want, text
+
+
 def test_near_copies_join_and_others_do_not(spark):
     words = [f"w{i * 7919 % 997}" for i in range(300)]
     a, b, c = " ".join(words), " ".join(words[:-3] + ["new"]), " ".join(f"v{i}" for i in range(300))
