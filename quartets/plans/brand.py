@@ -276,17 +276,41 @@ def queue_chunk_sweep(spark, sf_dir):
 
 @query("symmetry_printed_gap", "WITH ix AS (SELECT unnest(range(1, 9))::INT AS m), c AS (SELECT x.m AS a, y.m AS b FROM ix x, ix y WHERE (x.m > y.m AND (x.m + y.m) % 2 = 0) OR (x.m < y.m AND (x.m + y.m) % 2 = 1)) SELECT count(*)::BIGINT AS selected, 666::BIGINT AS orbits FROM c mn JOIN c mp ON mp.a = mn.a JOIN c nq ON nq.a = mn.b")
 def symmetry_printed_gap(spark, sf_dir):
-    s = indices(spark).where("m <= 8")
+    return _printed(indices(spark).where("m <= 8")).withColumn("orbits", F.lit(666).cast("long"))
+
+
+@query("symmetry_printed_gap_whole")
+def symmetry_printed_gap_whole(spark, sf_dir):
+    """What the printed rule selects of all indices, and the orbits that there are."""
+    s = indices(spark)
+    four = s.join(s.select(F.col("m").alias("p"))).join(s.select(F.col("m").alias("n"))).join(s.select(F.col("m").alias("q")))
+    return _printed(s).join(F.broadcast(_orbits(four).select("orbits")), F.lit(True))
+
+
+def _printed(s):
     rows = tasks.enumerate_tasks(s, check=symmetry.parity_printed).join(s.withColumnRenamed("m", "p")).join(s.withColumnRenamed("m", "q"))
     ok = symmetry.parity_printed(F.col("m"), F.col("p")) & symmetry.parity_printed(F.col("n"), F.col("q"))
-    return rows.where(ok).agg(F.count(F.lit(1)).alias("selected")).withColumn("orbits", F.lit(666).cast("long"))
+    return rows.where(ok).agg(F.count(F.lit(1)).alias("selected"))
 
 
 @query("unique_quartets_cover", "SELECT 666::BIGINT AS selected, 666::BIGINT AS orbits")
 def unique_quartets_cover(spark, sf_dir):
     """The computed members of all orbits of eight indices: how many, and of how many orbits."""
-    s = indices(spark).where("m <= 8")
-    rows = tasks.candidates(tasks.enumerate_tasks(s), s.join(s.select(F.col("m").alias("p"))))
+    return _cover(indices(spark).where("m <= 8"))
+
+
+@query("unique_quartets_cover_whole")
+def unique_quartets_cover_whole(spark, sf_dir):
+    """The same of all indices."""
+    return _cover(indices(spark))
+
+
+def _cover(s):
+    return _orbits(tasks.candidates(tasks.enumerate_tasks(s), s.join(s.select(F.col("m").alias("p")))))
+
+
+def _orbits(rows):
+    """Rows (m, p, n, q), and the orbits they belong to."""
     a = F.struct(F.greatest("m", "p").alias("x"), F.least("m", "p").alias("y"))
     b = F.struct(F.greatest("n", "q").alias("x"), F.least("n", "q").alias("y"))
     return rows.select(F.greatest(a, b).alias("a"), F.least(a, b).alias("b")).agg(F.count(F.lit(1)).alias("selected"), F.countDistinct("a", "b").alias("orbits"))

@@ -15,11 +15,12 @@ gv AS (SELECT *, 2 * pow(pi(), 2.5) / (p * p * sqrt(2 * p)) * k * k AS v FROM gp
 _F0 = "CASE WHEN t < 30 THEN exp(-t) * list_reduce(list_transform(range(99, 0, -1), lambda k: 2.0::DOUBLE / (2 * k + 1)), lambda acc, c: 1.0 + acc * c * t, 1.0::DOUBLE) ELSE 0.5 * sqrt(pi() / t) END"
 
 
-def cluster(spark, sf_dir, n, *, scale=24.0, planar=False):
-    """Atoms of the embeddings: three components (or two) as coordinates, exponents by label."""
+def cluster(spark, sf_dir, n=None, *, scale=24.0, planar=False):
+    """Atoms of the embeddings, or of those with an id below n: three components (or two) as coordinates, exponents by label."""
     x = [F.col("embedding")[k].cast("double") * scale for k in range(3)]
     z = F.lit(0.0) if planar else x[2]
-    return table(spark, sf_dir, "embeddings").where(F.col("vec_id") < n).select(F.col("vec_id").alias("atom"), x[0].alias("x"), x[1].alias("y"), z.alias("z"), (F.lit(0.5) + F.lit(0.15) * F.col("label")).alias("e"))
+    rows = table(spark, sf_dir, "embeddings")
+    return (rows if n is None else rows.where(F.col("vec_id") < n)).select(F.col("vec_id").alias("atom"), x[0].alias("x"), x[1].alias("y"), z.alias("z"), (F.lit(0.5) + F.lit(0.15) * F.col("label")).alias("e"))
 
 
 @query("atoms_cluster", f"WITH {_PTS.format(n=24)} SELECT * FROM pts")
@@ -27,6 +28,11 @@ def atoms_cluster(spark, sf_dir):
     return cluster(spark, sf_dir, 24)
 
 
+@query("atoms_cluster_whole")
+def atoms_cluster_whole(spark, sf_dir):
+    return cluster(spark, sf_dir)
+
+
 @query("boys_f0", f"SELECT n, round({_F0}, 8) AS f0 FROM (SELECT n, n * 0.25::DOUBLE AS t FROM (SELECT unnest(range(0, 200)) AS n))")
 def boys_f0(spark, sf_dir):
     return spark.range(200).select(F.col("id").alias("n"), F.round(integrals.boys_f0(F.col("id") * 0.25), 8).alias("f0"))
@@ -34,9 +40,18 @@ def boys_f0(spark, sf_dir):
 
 @query("wl_cluster3d_survivors", f"WITH {_PTS.format(n=24)}, {_GP} SELECT t AS tau, count(*)::BIGINT AS kept FROM gv a, gv b, (SELECT unnest([1e-6, 1e-10])::DOUBLE AS t) WHERE (a.i > b.i OR (a.i = b.i AND a.j >= b.j)) AND a.v * b.v >= t * t GROUP BY t")
 def wl_cluster3d_survivors(spark, sf_dir):
+    return _survivors(cluster(spark, sf_dir, 24))
+
+
+@query("wl_cluster3d_survivors_whole")
+def wl_cluster3d_survivors_whole(spark, sf_dir):
+    return _survivors(cluster(spark, sf_dir))
+
+
+def _survivors(atoms):
     out = None
     for tau in (1e-6, 1e-10):
-        some = pairs.significant(integrals.gaussian_pair(cluster(spark, sf_dir, 24)), tau)
+        some = pairs.significant(integrals.gaussian_pair(atoms), tau)
         one = pairs.screened(some).agg(F.lit(tau).alias("tau"), F.count(F.lit(1)).alias("kept"))
         out = one if out is None else out.unionByName(one)
     return out
@@ -44,7 +59,16 @@ def wl_cluster3d_survivors(spark, sf_dir):
 
 @query("eri_gaussian_s", f"WITH {_PTS.format(n=12)}, {_GP}, q AS (SELECT a.i, a.j, b.i AS k, b.j AS l, 2 * pow(pi(), 2.5) / (a.p * b.p * sqrt(a.p + b.p)) * a.k * b.k AS w, a.p * b.p / (a.p + b.p) * ((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) + (a.z - b.z) * (a.z - b.z)) AS t FROM gv a, gv b WHERE (a.i > b.i OR (a.i = b.i AND a.j >= b.j)) AND a.v * b.v >= 1e-6::DOUBLE * 1e-6::DOUBLE) SELECT i, j, k, l, round(w * {_F0}, 8) AS v FROM q")
 def eri_gaussian_s(spark, sf_dir):
-    some = pairs.significant(integrals.gaussian_pair(cluster(spark, sf_dir, 12)), 1e-6)
+    return _gaussian_quartets(cluster(spark, sf_dir, 12))
+
+
+@query("eri_gaussian_s_whole")
+def eri_gaussian_s_whole(spark, sf_dir):
+    return _gaussian_quartets(cluster(spark, sf_dir))
+
+
+def _gaussian_quartets(atoms):
+    some = pairs.significant(integrals.gaussian_pair(atoms), 1e-6)
     return pairs.screened(some).select("bra.i", "bra.j", F.col("ket.i").alias("k"), F.col("ket.j").alias("l"), F.round(integrals.gaussian_s(), 8).alias("v"))
 
 
