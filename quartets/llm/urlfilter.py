@@ -2,10 +2,10 @@
 
 A path is first reduced to its shape: segments that are numbers, hexadecimal ids or dates by their form
 become wildcards of that form. Shapes are counted per host, with their labelled and bad pages, so all
-that follows works on shapes. The tree of a host is then generalised level by level: a node with more
-than ``max_children`` distinct segments turns them into ``*``; in others, a branch whose share of bad
-pages does not differ from that of its siblings (two-proportion z test) is merged into ``*`` as well,
-and a branch that differs keeps its name. A template is rejected if its purity, the share of good among
+that follows works on shapes. The tree of a host is then generalised level by level, however deep: a
+branch whose share of bad pages does not differ from that of its siblings (two-proportion z test) is
+merged into ``*``; a branch that differs keeps its name, whatever the number of its siblings, and so does
+one without siblings. A template is rejected if its purity, the share of good among
 its labelled pages, smoothed towards that of its host and this towards all, is below ``min_purity``.
 
 Labels are any rows (host, path, bad); the query takes the pages that a rule decides.
@@ -27,7 +27,6 @@ UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 COMPILED_RULES = 200
 #: Shapes that are broadcast for the last join (host, shape and a verdict each).
 BROADCAST_SHAPES = 100_000
-DEPTH = 8
 
 
 def host_path(url: Column) -> tuple[Column, Column]:
@@ -63,33 +62,37 @@ def with_rules(urls: DataFrame, rules: list[tuple[str, str]]) -> DataFrame:
 
 
 def shape(path: Column) -> Column:
-    """The path with segments of a variable form replaced, as text; what is deeper than DEPTH becomes one ``**``."""
+    """The path with segments of a variable form replaced, as text."""
     p = F.regexp_replace(path, "(?<=/|^)[0-9]{4}-[0-9]{2}-[0-9]{2}(?=[/.]|$)", "{date}")
     p = F.regexp_replace(p, "(?<=/|^)[0-9a-fA-F]{8}-?[0-9a-fA-F]{4}-?[0-9a-fA-F]{4}-?[0-9a-fA-F]{4}-?[0-9a-fA-F]{12}(?=[/.]|$)", "{id}")
     p = F.regexp_replace(p, "(?<=/|^)(?=[0-9a-fA-F]*[0-9])[0-9a-fA-F]{16,}(?=[/.]|$)", "{hex}")
-    p = F.regexp_replace(p, "[0-9]+", "{n}")
-    return F.regexp_replace(p, f"^((?:/?[^/]*){{1}}(?:/[^/]*){{{DEPTH - 1}}})/.*$", "$1/**")
+    return F.regexp_replace(p, "[0-9]+", "{n}")
 
 
-def template_tree(shapes: DataFrame, *, max_children: int = 24, z: float = 2.0) -> DataFrame:
-    """shapes (host, shape, n, labelled, bad) with the template each belongs to."""
+def template_tree(shapes: DataFrame, *, z: float = 2.0) -> DataFrame:
+    """shapes (host, shape, n, labelled, bad) with the template each belongs to.
+
+    A shape that is alone below a node has no siblings further down: it ends there with the rest of its names.
+    """
     segs = F.split(F.regexp_replace("shape", "^/", ""), "/")
     tree = durable(shapes.withColumns({"segs": segs, "template": F.lit("")}))
-    deepest = tree.agg(F.max(F.size("segs"))).first()[0] or 0
-    for d in range(deepest):
+    d = 0
+    while d < (tree.agg(F.max(F.size("segs"))).first()[0] or 0):
         seg = F.get("segs", F.lit(d))
         here = tree.withColumn("seg", seg)
-        kids = here.where("seg is not null").groupBy("host", "template", "seg").agg(F.sum("labelled").alias("kl"), F.sum("bad").alias("kb"))
-        node = kids.groupBy("host", "template").agg(F.count(F.lit(1)).alias("kids"), F.sum("kl").alias("nl"), F.sum("kb").alias("nb"))
+        kids = here.where("seg is not null").groupBy("host", "template", "seg").agg(F.sum("labelled").alias("kl"), F.sum("bad").alias("kb"), F.count(F.lit(1)).alias("kr"))
+        node = kids.groupBy("host", "template").agg(F.count(F.lit(1)).alias("kids"), F.sum("kl").alias("nl"), F.sum("kb").alias("nb"), F.sum("kr").alias("rows"))
         kl, rest = F.col("kl").cast("double"), (F.col("nl") - F.col("kl")).cast("double")
         share = F.try_divide(F.col("nb").cast("double"), F.col("nl").cast("double"))
         gap = F.abs(F.try_divide(F.col("kb").cast("double"), kl) - F.try_divide((F.col("nb") - F.col("kb")).cast("double"), rest))
         width = z * F.sqrt(share * (1 - share) * F.try_divide(kl + rest, kl * rest))
         differs = F.coalesce(gap > width, F.lit(False))  # null where the branch or its siblings have no label
-        named = (F.col("kids") == 1) | ((F.col("kids") <= max_children) & differs)
-        kids = kids.join(node, ["host", "template"]).select("host", "template", "seg", F.when(named, F.col("seg")).otherwise("*").alias("as"))
-        grown = here.join(kids, ["host", "template", "seg"], "left").withColumn("template", F.when(F.col("seg").isNull(), F.col("template")).otherwise(F.concat("template", F.lit("/"), "as")))
-        tree = durable(grown.drop("seg", "as"))
+        named = (F.col("kids") == 1) | differs
+        kids = kids.join(node, ["host", "template"]).select("host", "template", "seg", F.when(named, F.col("seg")).otherwise("*").alias("as"), (F.col("rows") == 1).alias("alone"))
+        rest_of = F.array_join(F.slice("segs", d + 1, F.size("segs")), "/")
+        grown = here.join(kids, ["host", "template", "seg"], "left").withColumn("template", F.when(F.col("seg").isNull(), F.col("template")).otherwise(F.concat("template", F.lit("/"), F.when(F.col("alone"), rest_of).otherwise(F.col("as")))))
+        d += 1
+        tree = durable(grown.withColumn("segs", F.slice("segs", 1, F.when(F.col("alone"), d).otherwise(F.size("segs")))).drop("seg", "as", "alone"))
     return tree.drop("segs")
 
 
@@ -117,7 +120,7 @@ def filter_urls(pages: DataFrame, rules: list[tuple[str, str]], *, url: str = "u
         marks = labels.select("host", shape(F.col("path")).alias("shape"), F.lit(1).alias("labelled"), F.col("bad").cast("long").alias("bad"), F.lit(0).alias("n"))
         labelled = seen.select("host", "shape", F.lit(0).alias("labelled"), F.lit(0).cast("long").alias("bad"), F.lit(1).alias("n")).unionByName(marks)
     shapes = labelled.groupBy("host", "shape").agg(F.sum("n").alias("n"), F.sum("labelled").alias("labelled"), F.sum("bad").alias("bad"))
-    tree_options = {k: options[k] for k in ("max_children", "z") if k in options}
+    tree_options = {k: options[k] for k in ("z",) if k in options}
     judge_options = {k: options[k] for k in ("min_purity", "strength") if k in options}
     judged = durable(judge_templates(template_tree(shapes, **tree_options), **judge_options).select("host", "shape", "template", "purity", "template_verdict"))
     if judged.count() <= BROADCAST_SHAPES:

@@ -212,3 +212,26 @@ def test_top_k_equals_brute_force(spark):
         best = sorted((-sum(a * b for a, b in zip(whole[q], v)), i) for i, v in enumerate(whole) if i != q)[:5]
         want |= {(q, k + 1, i, -s) for k, (s, i) in enumerate(best)}
     assert {(r.query_id, r.rank, r.vec_id, r.score) for r in out.collect()} == want
+
+
+def test_url_sections_of_crowded_and_deep_hosts(spark):
+    def names(n, letter):
+        return [letter * (i + 1) for i in range(n)]
+
+    urls, marks = [], []
+    for host, sections in (("few.org", names(24, "a")), ("many.org", names(60, "a"))):
+        for s in sections:
+            urls += [(host, f"/{s}/{page}") for page in names(6, "x")]
+        marks += [(host, f"/{s}/{page}", s == "aaa") for s in sections for page in names(6, "x")]
+    deep = "/d" * 10
+    urls += [("deep.org", f"{deep}/{s}/{page}") for s in ("good", "fine", "bad") for page in names(9, "x")]
+    marks += [("deep.org", f"{deep}/{s}/{page}", s == "bad") for s in ("good", "fine", "bad") for page in names(9, "x")]
+    urls.append(("lone.org", "/e" * 300))
+    pages = spark.createDataFrame([(i, f"http://{h}{p}") for i, (h, p) in enumerate(urls)], "page_id long, url string")
+    labels = spark.createDataFrame(marks, "host string, path string, bad boolean")
+    out = urlfilter.filter_urls(pages, [], labels=labels).collect()
+    assert len(out) == len(urls)
+    bad = {h + p for h, p, b in marks if b}
+    assert {r.host + r.path for r in out if r.verdict == "block"} == bad
+    assert {r.template for r in out if r.host == "lone.org"} == {"/e" * 300}
+    assert {r.template for r in out if r.host == "deep.org"} == {f"{deep}/{s}/*" for s in ("good", "fine", "bad")}
