@@ -83,7 +83,7 @@ def top_k(rows: DataFrame, *, k: int = 10, id_col: str = "vec_id", vector: str =
             low, high = mid - slack, mid + slack
             best = np.argsort(-low, axis=1, kind="stable")
             held = np.cumsum(counts[best], axis=1)
-            enough = held >= k + 1  # one of them may be the query itself
+            enough = held >= k + b.column(2).to_numpy()[:, None]  # the rows of the query's own id do not count
             at = np.where(enough.any(1), enough.argmax(1), -1)
             floor = np.where(at >= 0, low[np.arange(len(x)), best[np.arange(len(x)), at]], -np.inf)
             q, c = np.nonzero(high >= floor[:, None])
@@ -94,7 +94,8 @@ def top_k(rows: DataFrame, *, k: int = 10, id_col: str = "vec_id", vector: str =
                 take = q[s : s + 2000]
                 yield pa.RecordBatch.from_arrays([pa.array(own[take]), b.column(1).take(pa.array(take)), pa.array(cell[s : s + 2000].astype(np.int32)), pa.array(part_[s : s + 2000].astype(np.int32))], names=["id", "v", "cell", "part"])
 
-    asked = placed.where("is_query").groupBy("id").agg(F.min("v").alias("v")).mapInArrow(send, "id long, v array<double>, cell int, part int")
+    queries = placed.groupBy("id").agg(F.min(F.when(F.col("is_query"), F.col("v"))).alias("v"), F.count(F.lit(1)).alias("copies")).where("v is not null")
+    asked = queries.mapInArrow(send, "id long, v array<double>, cell int, part int")
     in_cell = F.element_at(F.array(*[F.lit(int(n)) for n in np.bincount(ids, weights=blocks, minlength=len(centres)).astype(int)]), F.col("cell") + 1)
     data = placed.withColumn("part", F.pmod(F.xxhash64("id"), in_cell).cast("int")).select("id", "v", "cell", "part")
 

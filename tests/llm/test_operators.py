@@ -214,6 +214,15 @@ def test_top_k_equals_brute_force(spark):
     assert {(r.query_id, r.rank, r.vec_id, r.score) for r in out.collect()} == want
 
 
+def test_top_k_of_a_repeated_query(spark):
+    vectors = [(0, [3.0, 3.0])] * 20 + [(i, [1.0 / i, 1.0 - 1.0 / i]) for i in range(1, 30)]
+    rows = spark.createDataFrame(vectors, "vec_id long, embedding array<double>").select("vec_id", knn.integral("embedding").alias("v"))
+    got = [(r.rank, r.vec_id, r.score) for r in knn.top_k(rows, k=10, is_query=F.col("vec_id") == 0).orderBy("rank").collect()]
+    whole = {i: [int(1024 * x // 1) for x in v] for i, v in vectors}
+    best = sorted((-sum(a * b for a, b in zip(whole[0], whole[i])), i) for i in whole if i)[:10]
+    assert got == [(k + 1, i, -s) for k, (s, i) in enumerate(best)]
+
+
 def test_url_sections_of_crowded_and_deep_hosts(spark):
     def names(n, letter):
         return [letter * (i + 1) for i in range(n)]
