@@ -125,13 +125,31 @@ def bands_of(winner: np.ndarray) -> np.ndarray:
     return (h + np.arange(BANDS, dtype=np.uint64)[None, :]).astype(np.int64)
 
 
+def coded(element: np.ndarray, weight: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Entries element << 16 | count, several where a count is beyond 16 bits, and how many of each element."""
+    weight = weight.astype(np.int64)
+    times = np.maximum(-(-weight // 0xFFFF), 1)
+    last = np.cumsum(times) - 1
+    count = np.full(times.sum(), 0xFFFF, np.int64)
+    count[last] = weight - (times - 1) * 0xFFFF
+    return (np.repeat(element, times) << np.uint64(16)) | count.astype(np.uint64), times
+
+
+def uncoded(entries: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct elements and their counts."""
+    element, count = entries >> np.uint64(16), (entries & np.uint64(0xFFFF)).astype(np.float64)
+    if not len(element):
+        return element, count
+    first = np.flatnonzero(np.concatenate(([True], element[1:] != element[:-1])))
+    return element[first], np.add.reduceat(count, first)
+
+
 def probability_jaccard(a: np.ndarray, b: np.ndarray) -> float:
-    """J_P of two weighted sets, given as sorted arrays of element << 16 | count."""
-    ea, eb = a >> np.uint64(16), b >> np.uint64(16)
+    """J_P of two weighted sets, given as entries of coded(), sorted by element."""
+    (ea, wa), (eb, wb) = uncoded(a), uncoded(b)
     both, ia, ib = np.intersect1d(ea, eb, assume_unique=True, return_indices=True)
     if not len(both):
         return 0.0
-    wa, wb = (a & np.uint64(0xFFFF)).astype(np.float64), (b & np.uint64(0xFFFF)).astype(np.float64)
     only_a, only_b = wa.sum() - wa[ia].sum(), wb.sum() - wb[ib].sum()
     x, y = wa[ia], wb[ib]
     # sum over common i of 1 / sum_j max(x_j / x_i, y_j / y_i); equal ratios are summed at once
@@ -166,16 +184,16 @@ def signatures(docs: DataFrame, text: str = "text", id_col: str = "doc_id") -> D
 
 
 def payloads(texts: DataFrame) -> DataFrame:
-    """key, bag: the shingles of a text with their counts, 40 + 16 bits each, sorted."""
+    """key, bag: the shingles of a text with their counts, as entries of coded(), sorted by element."""
 
     def run(batches):
         for batch in batches:
             for s in range(0, batch.num_rows, 250):
                 some = batch.slice(s, 250)
                 doc, element, weight = counted(*shingles(*utf8(some.column(1))))
-                coded = (element << np.uint64(16)) | np.minimum(weight, 0xFFFF).astype(np.uint64)
-                ends = np.searchsorted(doc, np.arange(some.num_rows + 1))
-                bags = [coded[ends[i] : ends[i + 1]].tobytes() for i in range(some.num_rows)]
+                entries, times = coded(element, weight)
+                ends = np.searchsorted(np.repeat(doc, times), np.arange(some.num_rows + 1))
+                bags = [entries[ends[i] : ends[i + 1]].tobytes() for i in range(some.num_rows)]
                 yield pa.RecordBatch.from_arrays([some.column(0), pa.array(bags, pa.binary())], names=["key", "bag"])
 
     return texts.mapInArrow(run, "key binary, bag binary")
@@ -214,10 +232,10 @@ def linked(bags: list, labels: list, one: np.ndarray, all_: np.ndarray, similari
     J_N being the sum of min(p, q); what passes that bound is computed exactly.
     """
     parts = [np.frombuffer(x, np.uint64) for x in bags]
-    size = np.array([len(x) for x in parts])
-    flat = np.concatenate(parts)
-    ids = np.unique(flat >> np.uint64(16), return_inverse=True)[1]
-    weight = (flat & np.uint64(0xFFFF)).astype(np.float64)
+    sets = [uncoded(x) for x in parts]
+    size = np.array([len(e) for e, _ in sets])
+    ids = np.unique(np.concatenate([e for e, _ in sets]), return_inverse=True)[1]
+    weight = np.concatenate([w for _, w in sets])
     ahead = np.cumsum(size) - size
     share = weight / np.repeat(np.add.reduceat(weight, ahead), size)
     take = np.concatenate([np.arange(ahead[i], ahead[i] + size[i]) for i in all_])

@@ -244,3 +244,14 @@ def test_url_sections_of_crowded_and_deep_hosts(spark):
     assert {r.host + r.path for r in out if r.verdict == "block"} == bad
     assert {r.template for r in out if r.host == "lone.org"} == {"/e" * 300}
     assert {r.template for r in out if r.host == "deep.org"} == {f"{deep}/{s}/*" for s in ("good", "fine", "bad")}
+
+
+def test_counts_beyond_16_bits(spark):
+    import numpy as np
+
+    texts = [("w " * 300_000 + " ".join(f"x{i}" for i in range(25_000))), "w " * 100_000]
+    docs = spark.createDataFrame([(bytes([i]), t) for i, t in enumerate(texts)], "key binary, text string")
+    a, b = (np.frombuffer(r.bag, np.uint64) for r in neardup.payloads(docs).orderBy("key").collect())
+    assert abs(neardup.uncoded(b)[1].max() - 100_000) < 10 and neardup.uncoded(a)[1].max() > 299_900
+    assert neardup.probability_jaccard(a, b) >= 0.8
+    assert neardup.linked([a.tobytes(), b.tobytes()], ["a", "b"], np.array([0]), np.array([1]), 0.8) == [(0, 1)]
