@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
+import uuid
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: Rows that go to a Python worker at once; texts are kilobytes, so this bounds a batch to some MB.
 ARROW_ROWS = 250
@@ -19,17 +22,67 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def small_batches(spark: SparkSession, rows: int = ARROW_ROWS) -> None:
+    """Batches for Python workers that hold long texts; a plan takes the setting that holds when it runs, so it stays."""
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(ARROW_BYTES))
 
 
-def durable(df: DataFrame) -> DataFrame:
-    """Writes df to the shared checkpoint folder and cuts its lineage; lost executors lose nothing."""
-    spark = df.sparkSession
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share: spark.checkpoint.dir; only a local master may do without."""
     sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp())
-    return df.checkpoint()
+    at = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
+    if at is None:
+        if not re.match(r"local(\[|$)", sc.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        sc.setCheckpointDir(tempfile.mkdtemp())
+        at = sc.getCheckpointDir()
+    return at
+
+
+def stored(df: DataFrame, *old: DataFrame) -> DataFrame:
+    """df as a Parquet table in the shared folder, in place of its lineage; tables of ``old`` are removed.
+
+    Lost executors lose nothing. Shuffle files of a finished job stay until the driver's JVM collects what
+    refers to them, so it is asked to: disk holds the tables in use and the shuffles of one job.
+    """
+    spark = df.sparkSession
+    path = f"{shared_folder(spark)}/{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._stored_at = path
+    release(*old)
+    spark.sparkContext._jvm.System.gc()
+    return out
+
+
+def release(*tables: DataFrame) -> None:
+    """Removes tables that stored() has written; others are left alone."""
+    for t in tables:
+        if path := t.__dict__.get("_stored_at"):
+            at = t.sparkSession.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(t.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def fresh(names, *wanted: str) -> list[str]:
+    """The wanted column names, changed where the input has such a column in any case."""
+    taken, out = {n.lower() for n in names}, []
+    for name in wanted:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
+def split_join(left: DataFrame, right: DataFrame, key: str, how: str = "inner") -> DataFrame:
+    """left.join(right, key, how) whose skewed partitions can be divided.
+
+    A join that takes over the exchange of an aggregation below it can't be split; a second key that is
+    computed from the first gives the join exchanges of its own.
+    """
+    other = right.withColumnRenamed(key, "_other")
+    out = left.join(other, (F.col(key) == F.col("_other")) & (F.xxhash64(key) == F.xxhash64("_other")), how)
+    return out if how == "left_semi" else out.drop("_other")
 
 
 def utf8(column: pa.Array) -> tuple[bytes, np.ndarray]:
@@ -37,8 +90,8 @@ def utf8(column: pa.Array) -> tuple[bytes, np.ndarray]:
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
     if column.null_count:
-        column = pc.fill_null(column, "")
-    wide = pa.types.is_large_string(column.type)
+        column = pc.fill_null(column, "" if pa.types.is_string(column.type) or pa.types.is_large_string(column.type) else b"")
+    wide = pa.types.is_large_string(column.type) or pa.types.is_large_binary(column.type)
     at = np.frombuffer(column.buffers()[1], np.int64 if wide else np.int32)[column.offset : column.offset + len(column) + 1].astype(np.int64)
     if not len(at):
         return b"", np.zeros(1, np.int64)
@@ -62,18 +115,3 @@ def mix64(x: np.ndarray) -> np.ndarray:
     x *= np.uint64(0x94D049BB133111EB)
     x ^= x >> np.uint64(31)
     return x
-
-
-def shared_folder(spark: SparkSession) -> str:
-    """A new folder that all executors see."""
-    import uuid
-
-    durable_at = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp()
-    return f"{durable_at}/{uuid.uuid4().hex}"
-
-
-def stored(df: DataFrame) -> DataFrame:
-    """df as a compressed Parquet table in the shared folder: what checkpoint() does, for large texts."""
-    path = shared_folder(df.sparkSession)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)

@@ -5,8 +5,8 @@ over the whole text, square-rooted and normalised. Each step is a set of one-ver
 vector machines (squared hinge, trained by accelerated gradient descent): between families, and between
 the languages of one family. Languages without a known family are families of their own.
 
-Training takes a bounded sample: about ``per_language`` labelled documents of a language, chosen by a
-hash of the id. They are turned into feature vectors on the executors, so what the driver gathers is
+Training takes a bounded sample: about ``per_language`` labelled documents of each of the ``LANGUAGES`` most
+frequent languages, chosen by a hash of the id. They are turned into feature vectors on the executors, so what the driver gathers is
 bounded by per_language x languages x FEATURES x 2 bytes whatever the table holds.
 
 Defined results: a text that is null or has no letter is ``und`` with score 0; rows whose id or language
@@ -22,10 +22,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from quartets.llm.common import utf8
+from quartets.llm.common import fresh, utf8
 
 FEATURES = 4096
 PER_LANGUAGE = 500
+#: Languages that are learned at most: the most frequent ones, so that junk codes make no machines without end.
+LANGUAGES = 200
 #: Families of languages with established codes.
 FAMILIES = {
     "germanic": ["en", "de", "nl", "sv", "da", "no", "nb", "nn", "is", "af", "lb", "fy", "yi"],
@@ -134,7 +136,7 @@ class Model:
 
 def train(labelled: DataFrame, *, text: str = "text", lang: str = "lang", id_col: str = "doc_id", per_language: int = PER_LANGUAGE) -> Model | None:
     """Learns from about per_language rows of each language; labelled has no null id or language."""
-    counts = {r[0]: r[1] for r in labelled.groupBy(lang).count().collect()}  # one row a language
+    counts = {r[0]: r[1] for r in labelled.groupBy(F.col(lang).alias("l")).agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "l").limit(LANGUAGES).collect()}
     if not counts:
         return None
     share = F.lit(0.0)
@@ -158,11 +160,12 @@ def train(labelled: DataFrame, *, text: str = "text", lang: str = "lang", id_col
     return Model(x[seen], langs[seen]) if seen.any() else None
 
 
-def predict(docs: DataFrame, model: Model | None, *, text: str = "text") -> DataFrame:
-    """docs with lang_pred and score."""
-    keep = [c for c in docs.columns if c not in ("lang_pred", "score")]
-    docs = docs.select(*keep).withColumn("_letters", F.coalesce(F.col(text).rlike("\\p{L}"), F.lit(False)))
-    schema = T.StructType([*docs.schema.fields, T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())])
+def predict(docs: DataFrame, model: Model | None, *, text: str = "text", into: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """docs with two more columns, the language and its score; columns of their names are replaced."""
+    keep = [c for c in docs.columns if c not in into]
+    (letters,) = fresh([*keep, *into], "_letters")
+    docs = docs.select(*keep, F.coalesce(F.col(text).rlike("\\p{L}"), F.lit(False)).alias(letters))
+    schema = T.StructType([*docs.schema.fields, T.StructField(into[0], T.StringType()), T.StructField(into[1], T.DoubleType())])
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):
@@ -175,9 +178,9 @@ def predict(docs: DataFrame, model: Model | None, *, text: str = "text") -> Data
                 if m is not None:
                     names, score = m.predict(features(*utf8(some.column(some.schema.get_field_index(text)))))
                 out = [v if r else "und" for v, r in zip(names, real, strict=True)]
-                yield pa.RecordBatch.from_arrays([*some.columns, pa.array(out, pa.string()), pa.array(np.where(real & (m is not None), score, 0.0))], names=[*some.schema.names, "lang_pred", "score"])
+                yield pa.RecordBatch.from_arrays([*some.columns, pa.array(out, pa.string()), pa.array(np.where(real & (m is not None), score, 0.0))], names=[*some.schema.names, *into])
 
-    return docs.mapInArrow(run, schema).drop("_letters")
+    return docs.mapInArrow(run, schema).drop(letters)
 
 
 def held_out(id_col: str = "doc_id"):
@@ -195,6 +198,6 @@ def language_report(docs: DataFrame, **options) -> DataFrame:
 def keep_known(docs: DataFrame, *, min_score: float = 0.0, **options) -> DataFrame:
     """docs but for those whose language can't be told (``und``) or is below min_score."""
     learn = docs.where(F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & ~held_out())
-    names = docs.columns
-    out = predict(docs, train(learn, **options))
-    return out.where((F.col("lang_pred") != "und") & (F.col("score") >= min_score)).select(*names)
+    into = tuple(fresh(docs.columns, "lang_pred", "score"))
+    out = predict(docs, train(learn, **options), into=into)
+    return out.where((F.col(into[0]) != "und") & (F.col(into[1]) >= min_score)).select(*docs.columns)

@@ -21,6 +21,8 @@ from itertools import product
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from quartets.llm.common import fresh
+
 #: Sentences of public licence texts, normalised, by identifier.
 TEXTS = {
     "mit.grant": "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the software is furnished to do so subject to the following conditions",
@@ -90,13 +92,14 @@ def _contains(inner: tuple, outer: tuple) -> bool:
 
 def scan(docs: DataFrame, *, text: str = "text") -> DataFrame:
     """docs with licence_sentences (array), licences (array, sorted) and licensed (boolean)."""
-    names = [c for c in docs.columns if c not in ("licence_sentences", "licences", "licensed", "_line")]
+    names = [c for c in docs.columns if c not in ("licence_sentences", "licences", "licensed")]
+    (line,) = fresh([*names, "licence_sentences", "licences", "licensed"], "_line")
     hint = F.coalesce(F.lower(F.col(text)).rlike("licen[sc]e|under[^a-z0-9]|permission is hereby|redistribution|software"), F.lit(False))
     rows = docs.select(*names, F.when(hint, identifiers(F.col(text))).otherwise(F.array().cast("array<string>")).alias("licence_sentences"))
-    rows = rows.withColumn("_line", F.concat(F.lit(" "), F.array_join("licence_sentences", " "), F.lit(" ")))
+    rows = rows.withColumn(line, F.concat(F.lit(" "), F.array_join("licence_sentences", " "), F.lit(" ")))
 
     def holds(sequence):
-        return F.contains("_line", F.lit(" " + " ".join(sequence) + " "))
+        return F.contains(F.col(line), F.lit(" " + " ".join(sequence) + " "))
 
     found = []
     for spdx, sequence in RULES:
@@ -107,4 +110,4 @@ def scan(docs: DataFrame, *, text: str = "text") -> DataFrame:
         found.append(F.when(yes, F.lit(spdx)))
     some = F.sort_array(F.array_distinct(F.array_compact(F.array(*found))))
     licences = F.when(F.size("licence_sentences") > 0, some).otherwise(F.array().cast("array<string>"))
-    return rows.withColumn("licences", licences).withColumn("licensed", F.size("licences") > 0).drop("_line")
+    return rows.withColumn("licences", licences).withColumn("licensed", F.size("licences") > 0).drop(line)

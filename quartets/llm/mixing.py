@@ -12,7 +12,7 @@ Random numbers are hashes of the two documents, and groups are dealt by a hash,
 
 Defined results: a null or empty text has size 0 and is taken 0 words; a null source is a source, last
 in the order; repeated rows are units of their own; an empty table gives an empty mix; columns of the
-input pass through.
+input pass through, whatever their names; a text of any length is one unit.
 """
 
 from __future__ import annotations
@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from quartets.llm.common import durable, mix64
+from quartets.llm.common import mix64, stored
 
 WORD = "[^\\x20\\x09-\\x0D]+"
 #: Units that one task rounds at a time.
@@ -114,7 +114,7 @@ def copies(units: DataFrame, *, source: str = "source", seed: int = 11, group: i
         dealt = todo.withColumn("deal", F.pmod(spread, F.col("groups")) if not last else F.lit(0).cast("long"))
         rounded = dealt.groupBy(source, "deal").applyInPandas(_round_group(seed, last), dealt.schema)
         if not last:
-            rounded = durable(rounded)
+            rounded = stored(rounded)
         settled = rounded.where((F.col("part") <= 0) | (F.col("part") >= 1)) if not last else rounded
         done = settled if done is None else done.unionByName(settled)
         if last:
@@ -127,7 +127,7 @@ def copies(units: DataFrame, *, source: str = "source", seed: int = 11, group: i
 
 def with_targets(sized: DataFrame, *, source: str = "source", cap: float = 3.0, cycle: int = 3) -> DataFrame:
     """sized (source, size, ...) with source_size, source_docs, target, whole and part of its copies."""
-    targets = durable(source_targets(sized, source=source, cap=cap, cycle=cycle))
+    targets = stored(source_targets(sized, source=source, cap=cap, cycle=cycle))
     if targets.count() <= BROADCAST_SOURCES:
         targets = F.broadcast(targets)
     t = targets.withColumnRenamed(source, "_source")
@@ -139,20 +139,19 @@ def with_targets(sized: DataFrame, *, source: str = "source", cap: float = 3.0,
 
 def mix(docs: DataFrame, *, text: str = "text", source: str = "source", cap: float = 3.0, cycle: int = 3, seed: int = 11) -> DataFrame:
     """docs in the copies the mix takes: rows are repeated, or left out, as their number of copies says."""
-    names = docs.columns
-    keyed = docs.withColumn("_mark", F.xxhash64(*names))
-    keyed = keyed.withColumn("_copy", F.row_number().over(Window.partitionBy("_mark").orderBy("_mark")).cast("long"))
-    sized = docs.select(F.xxhash64(*names).alias("mark"), F.col(source).alias("source"), word_count(text).alias("size"))
-    sized = sized.withColumn("copy", F.row_number().over(Window.partitionBy("mark").orderBy("mark")).cast("long"))
-    taken = copies(with_targets(durable(sized), cap=cap, cycle=cycle), seed=seed).where("copies > 0")
-    taken = taken.select(F.col("mark").alias("_mark"), F.col("copy").alias("_copy"), F.col("copies").alias("_copies"))
-    out = keyed.join(taken, ["_mark", "_copy"])
-    return out.withColumn("_turn", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))).select(*names)
+    def numbered(rows: DataFrame) -> DataFrame:
+        return rows.withColumn("copy", F.row_number().over(Window.partitionBy("mark").orderBy("mark")).cast("long"))
+
+    mark = F.xxhash64(*docs.columns).alias("mark")
+    sized = numbered(docs.select(mark, F.col(source).alias("source"), word_count(text).alias("size")))
+    taken = copies(with_targets(stored(sized), cap=cap, cycle=cycle), seed=seed).where("copies > 0").select("mark", "copy", "copies")
+    out = numbered(docs.select(F.struct(*docs.columns).alias("row"), mark)).join(taken, ["mark", "copy"])
+    return out.select("row", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select("row.*")
 
 
 def mix_report(docs: DataFrame, *, cap: float = 3.0, cycle: int = 3, seed: int = 11) -> DataFrame:
     """Per document: doc_id, size, source_size, target, taken (words, repeats counted)."""
     sized = docs.select("doc_id", "source", word_count().alias("size"), F.xxhash64("doc_id", "text", "source").alias("mark"))
-    sized = durable(sized.withColumn("copy", F.lit(0).cast("long")))
+    sized = stored(sized.withColumn("copy", F.lit(0).cast("long")))
     out = copies(with_targets(sized, cap=cap, cycle=cycle), seed=seed)
     return out.select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"))

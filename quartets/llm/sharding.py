@@ -11,7 +11,8 @@ bit is cut by the running size of its rows. A single document over the limit is
 shares one with no other row, and ``oversize`` says so.
 
 Defined results: a null or empty text has 0 bytes and is placed like any other; repeated rows have equal
-keys and stay together while they fit; an empty table has no shards; columns of the input pass through.
+keys and stay together while they fit; an empty table has no shards; a text of any length is one row;
+columns of the input pass through, those named like results are replaced.
 """
 
 from __future__ import annotations
@@ -21,7 +22,7 @@ import math
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from quartets.llm.common import durable
+from quartets.llm.common import stored
 
 BITS = 60
 #: Text bytes of a shard.
@@ -31,11 +32,11 @@ BROADCAST_ROWS = 1 << 20
 STEP = 6
 
 
-def keyed(docs: DataFrame, text: str, key: list[str]) -> DataFrame:
-    """docs with _hash (the first 60 bits of an md5 of the key columns) and _bytes (of the text)."""
+def keyed(docs: DataFrame, names: list[str], text: str, key: list[str]) -> DataFrame:
+    """row (the columns of docs in names), _hash (the first 60 bits of an md5 of the key columns) and _bytes (of the text)."""
     parts = [F.coalesce(F.col(c).cast("string"), F.lit("")) for c in key]
     digest = F.substring(F.md5(F.concat_ws("\u001f", *parts)), 1, BITS // 4)
-    return docs.withColumns({"_hash": F.conv(digest, 16, 10).cast("long"), "_bytes": F.coalesce(F.octet_length(F.col(text)).cast("long"), F.lit(0).cast("long"))})
+    return docs.select(F.struct(*names).alias("row"), F.conv(digest, 16, 10).cast("long").alias("_hash"), F.coalesce(F.octet_length(F.col(text)).cast("long"), F.lit(0).cast("long")).alias("_bytes"))
 
 
 def _prefix(bits):
@@ -57,7 +58,7 @@ def directory(keys: DataFrame, limit: int) -> list[tuple[int, DataFrame]]:
     low, parts, rest = 0, [], keys
     while True:
         sums = rest.groupBy(_prefix(bits).alias("prefix")).agg(F.sum("_bytes").alias("bytes"), F.count(F.lit(1)).alias("rows"))
-        part = durable(_fit(sums, low, bits, limit))
+        part = stored(_fit(sums, low, bits, limit))
         parts.append((bits, part))
         if bits == BITS or not part.where("d is null").limit(1).count():
             return parts
@@ -70,7 +71,7 @@ def shard(docs: DataFrame, *, text: str = "text", key: list[str] | None = None,
     """docs with depth, shard (bits of the bucket as text), part (0 but for buckets of equal keys), shard_bytes, oversize."""
     key = key or ["doc_id", text]
     names = [c for c in docs.columns if c not in ("depth", "shard", "part", "shard_bytes", "oversize")]
-    rows = keyed(docs.select(*names), text, key)
+    rows = keyed(docs, names, text, key)
     out, rest = None, rows
     for bits, entries in directory(rows.select("_hash", "_bytes"), limit):
         e = entries.withColumnRenamed("prefix", "_p")
@@ -78,10 +79,10 @@ def shard(docs: DataFrame, *, text: str = "text", key: list[str] | None = None,
         found = rest.withColumn("_p", _prefix(bits)).join(F.broadcast(e) if small else e, "_p")
         placed = found.where("d is not null").withColumn("part", F.lit(0).cast("long"))
         out = placed if out is None else out.unionByName(placed)
-        rest = found.where("d is null").select(*names, "_hash", "_bytes")
+        rest = found.where("d is null").select("row", "_hash", "_bytes")
         last = bits == BITS
     if last:  # equal keys beyond the limit: cut by running size
-        w = Window.partitionBy("_hash").orderBy(*[F.col(c) for c in key if c in names])
+        w = Window.partitionBy("_hash").orderBy(*[F.col("row")[c] for c in key if c in names])
         cut = rest.withColumn("_n", F.row_number().over(w)).withColumn("_sum", F.sum("_bytes").over(w.rowsBetween(Window.unboundedPreceding, 0)))
         # a new part begins where the running size passes a multiple of half the limit, so that parts fit
         half = max(1, limit // 2)
@@ -90,7 +91,7 @@ def shard(docs: DataFrame, *, text: str = "text", key: list[str] | None = None,
         cut = cut.withColumns({"d": F.lit(BITS), "up": F.col("_hash"), "shard_bytes": F.sum("_bytes").over(sizes), "shard_docs": F.count(F.lit(1)).over(sizes), "_p": F.col("_hash")})
         out = out.unionByName(cut.drop("_n", "_sum"))
     bits_text = F.when(F.col("d") > 0, F.expr("lpad(bin(up), d, '0')")).otherwise("")
-    return out.select(*names, F.col("d").cast("int").alias("depth"), bits_text.alias("shard"), "part", "shard_bytes", (F.col("shard_bytes") > limit).alias("oversize"))
+    return out.select("row.*", F.col("d").cast("int").alias("depth"), bits_text.alias("shard"), "part", "shard_bytes", (F.col("shard_bytes") > limit).alias("oversize"))
 
 
 def shard_report(docs: DataFrame, *, limit: int = LIMIT) -> DataFrame:

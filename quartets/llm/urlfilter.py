@@ -20,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from quartets.llm.common import durable
+from quartets.llm.common import stored
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Rules that are compiled into one expression; more are joined.
@@ -75,7 +75,7 @@ def template_tree(shapes: DataFrame, *, z: float = 2.0) -> DataFrame:
     A shape that is alone below a node has no siblings further down: it ends there with the rest of its names.
     """
     segs = F.split(F.regexp_replace("shape", "^/", ""), "/")
-    tree = durable(shapes.withColumns({"segs": segs, "template": F.lit("")}))
+    tree = stored(shapes.withColumns({"segs": segs, "template": F.lit("")}))
     d = 0
     while d < (tree.agg(F.max(F.size("segs"))).first()[0] or 0):
         seg = F.get("segs", F.lit(d))
@@ -92,7 +92,7 @@ def template_tree(shapes: DataFrame, *, z: float = 2.0) -> DataFrame:
         rest_of = F.array_join(F.slice("segs", d + 1, F.size("segs")), "/")
         grown = here.join(kids, ["host", "template", "seg"], "left").withColumn("template", F.when(F.col("seg").isNull(), F.col("template")).otherwise(F.concat("template", F.lit("/"), F.when(F.col("alone"), rest_of).otherwise(F.col("as")))))
         d += 1
-        tree = durable(grown.withColumn("segs", F.slice("segs", 1, F.when(F.col("alone"), d).otherwise(F.size("segs")))).drop("seg", "as", "alone"))
+        tree = stored(grown.withColumn("segs", F.slice("segs", 1, F.when(F.col("alone"), d).otherwise(F.size("segs")))).drop("seg", "as", "alone"), tree)
     return tree.drop("segs")
 
 
@@ -111,9 +111,9 @@ def judge_templates(tree: DataFrame, *, min_purity: float = 0.5, strength: float
 
 def filter_urls(pages: DataFrame, rules: list[tuple[str, str]], *, url: str = "url", labels: DataFrame | None = None, **options) -> DataFrame:
     """pages with host, path, rule, template, purity, verdict. labels (host, path, bad); without, rules label."""
-    names = [c for c in pages.columns if c not in ("host", "path", "rule", "rule_verdict", "shape", "template", "purity", "template_verdict", "verdict")]
+    names = [c for c in pages.columns if c not in ("host", "path", "rule", "template", "purity", "verdict")]
     host, path = host_path(F.col(url))
-    seen = with_rules(pages.select(*names, host.alias("host"), path.alias("path")), rules).withColumn("shape", shape(F.col("path")))
+    seen = with_rules(pages.select(F.struct(*names).alias("row"), host.alias("host"), path.alias("path")), rules).withColumn("shape", shape(F.col("path")))
     if labels is None:
         labelled = seen.select("host", "shape", F.col("rule_verdict").isNotNull().cast("long").alias("labelled"), F.coalesce((F.col("rule_verdict") == "block").cast("long"), F.lit(0)).alias("bad"), F.lit(1).alias("n"))
     else:
@@ -122,7 +122,7 @@ def filter_urls(pages: DataFrame, rules: list[tuple[str, str]], *, url: str = "u
     shapes = labelled.groupBy("host", "shape").agg(F.sum("n").alias("n"), F.sum("labelled").alias("labelled"), F.sum("bad").alias("bad"))
     tree_options = {k: options[k] for k in ("z",) if k in options}
     judge_options = {k: options[k] for k in ("min_purity", "strength") if k in options}
-    judged = durable(judge_templates(template_tree(shapes, **tree_options), **judge_options).select("host", "shape", "template", "purity", "template_verdict"))
+    judged = stored(judge_templates(template_tree(shapes, **tree_options), **judge_options).select("host", "shape", "template", "purity", "template_verdict"))
     if judged.count() <= BROADCAST_SHAPES:
         judged = F.broadcast(judged)
-    return seen.join(judged, ["host", "shape"]).withColumn("verdict", F.coalesce("rule_verdict", "template_verdict")).select(*names, "host", "path", "rule", "template", "purity", "verdict")
+    return seen.join(judged, ["host", "shape"]).withColumn("verdict", F.coalesce("rule_verdict", "template_verdict")).select("row.*", "host", "path", "rule", "template", "purity", "verdict")
