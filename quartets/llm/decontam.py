@@ -4,13 +4,16 @@ The automaton of all items is built once; training texts are streamed through it
 state reached tells the longest match that ends there and which items contain it. Every window of
 ``window`` item words (a whole item, if it is shorter) that occurs marks the words it covers.
 
-Items go into automata of at most ``block_words`` words. One automaton is a broadcast of that proven
-size; if the items need more, documents pass the automata one after the other, with a checkpoint
-between them, and results add up, as each window lies in one item.
+Items go into automata of about ``block_words`` words (an item is never cut). An automaton has at most
+two states and three transitions a word, some 600 bytes a word in Python, so one is a broadcast of about
+150 MB at most. If the items need more, documents pass the automata one after the other: each is built,
+broadcast, applied, its result written, and it is released before the next is read. Results add up, as
+each window lies in one item.
 
 Defined results: a null or empty text has no words and stays as it is; items without words are no
 windows; an item whose id is null marks words but is not listed; repeated rows are judged each for
-itself; columns other than the id and the text pass through.
+itself; empty tables of documents or items give no rows or no marks; columns other than the id and the text
+pass through, whatever their names; a text of any length is scanned in one sweep.
 """
 
 from __future__ import annotations
@@ -24,7 +27,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from quartets.llm.common import WORD_BYTES, durable, utf8
+from quartets.llm.common import WORD_BYTES, fresh, stored, utf8
+
+#: Words of the items of one automaton.
+BLOCK_WORDS = 250_000
 
 
 class ItemAutomaton:
@@ -137,23 +143,23 @@ class ItemAutomaton:
         return spans, items, longest
 
 
-def blocks_of(items: DataFrame, id_col: str, text_col: str, window: int, block_words: int) -> list[ItemAutomaton]:
-    """Automata of the items, read in a stream so that the driver holds one block at a time and the automata."""
-    out, rest, n = [], [], 0
+def blocks_of(items: DataFrame, id_col: str, text_col: str, block_words: int):
+    """(items with their words, whether they are the last) of each block, read in a stream."""
+    rest, n, ready = [], 0, None
     for name, text in items.select(F.col(id_col).cast("string"), text_col).toLocalIterator():
         words = (text or "").encode("utf-8", "surrogatepass").translate(WORD_BYTES).split()
+        if not words:
+            continue
+        if ready is not None:
+            yield ready, False
+            ready = None
         rest.append((name, words))
         n += len(words)
         if n >= block_words:
-            out.append(ItemAutomaton(rest, window))
-            rest, n = [], 0
-    if rest or not out:
-        out.append(ItemAutomaton(rest, window))
-    return out
+            ready, rest, n = rest, [], 0
+    yield ready if ready is not None else rest, True
 
 
-#: Name of the column that mark_items adds; it gives way to no column of the input.
-MARK = "_item_marks"
 MARKS = T.StructType(
     [
         T.StructField("n_words", T.LongType()),
@@ -186,20 +192,19 @@ def cut(text: bytes, spans: list) -> bytes:
     return b"".join([*keep, text[done:]])
 
 
-def mark_items(docs: DataFrame, items: DataFrame, *, text_col: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = 10, block_words: int = 2_000_000, clean: bool = True) -> DataFrame:
-    """docs with a column MARK: n_words, n_hit, longest_match, spans, items, clean_text (if asked for).
+def mark_items(docs: DataFrame, items: DataFrame, *, text_col: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = 10, block_words: int = BLOCK_WORDS, clean: bool = True) -> tuple[DataFrame, str]:
+    """docs with one more column, and its name: n_words, n_hit, longest_match, spans, items, clean_text (if asked for).
 
     clean_text lacks every marked span; it is cut again until no window is left, so that what a cut
     joins is judged too. It is null where nothing was marked.
     """
-    fields = docs.schema.fields
-    schema = T.StructType([f for f in fields if f.name != MARK] + [T.StructField(MARK, MARKS)])
+    (mark,) = fresh(docs.columns, "_item_marks")
+    schema = T.StructType([*docs.schema.fields, T.StructField(mark, MARKS)])
     arrow_marks = pa.struct([("n_words", pa.int64()), ("n_hit", pa.int64()), ("longest_match", pa.int64()), ("spans", pa.list_(pa.struct([("first", pa.int64()), ("end", pa.int64())]))), ("items", pa.list_(pa.string())), ("clean_text", pa.string())])
-    spark = docs.sparkSession
-    automata = blocks_of(items, item_id, item_text, window, block_words)
+    sc = docs.sparkSession.sparkContext
     out = docs
-    for k, automaton in enumerate(automata):
-        shared = spark.sparkContext.broadcast(automaton)
+    for k, (block, last) in enumerate(blocks_of(items, item_id, item_text, block_words)):
+        shared = sc.broadcast(ItemAutomaton(block, window))
         again = k > 0
 
         def run(batches, shared=shared, again=again):
@@ -213,26 +218,30 @@ def mark_items(docs: DataFrame, items: DataFrame, *, text_col: str = "text", ite
                     words = low[at[i] : at[i + 1]].split()
                     spans, found, longest = m.scan(words)
                     names = {x for x in found if x is not None}
+                    text = None
                     if again:
                         old = before[i]
                         spans = _merge(spans, [(s["first"], s["end"]) for s in old["spans"]])
                         names |= set(old["items"])
                         longest = max(longest, old["longest_match"])
-                    text = None
-                    if clean and spans:
-                        rest = cut(raw[at[i] : at[i + 1]], spans)
+                        text = old["clean_text"]
+                    if clean and (spans or text is not None):
+                        # an earlier automaton has cut its spans already; what is left is cut by this one
+                        rest = raw[at[i] : at[i + 1]] if text is None else text.encode("utf-8", "surrogatepass")
                         while more := m.scan(rest.translate(WORD_BYTES).split())[0]:
                             rest = cut(rest, more)
                         text = rest.decode("utf-8", "replace")
                     made.append({"n_words": len(words), "n_hit": sum(e - f for f, e in spans), "longest_match": longest, "spans": [{"first": f, "end": e} for f, e in spans], "items": sorted(names), "clean_text": text})
                 kept = batch.columns[:-1] if again else batch.columns
-                names_ = batch.schema.names[:-1] if again else batch.schema.names
-                yield pa.RecordBatch.from_arrays([*kept, pa.array(made, arrow_marks)], names=[*names_, MARK])
+                yield pa.RecordBatch.from_arrays([*kept, pa.array(made, arrow_marks)], names=schema.names)
 
-        out = out.mapInArrow(run, schema)
-        if k + 1 < len(automata):
-            out = durable(out)
-    return out
+        marked = out.mapInArrow(run, schema)
+        if last:
+            out = marked
+        else:
+            out = stored(marked, out)
+            shared.destroy()
+    return out, mark
 
 
 def sha_of_items(names: list[str]) -> str:
@@ -241,15 +250,15 @@ def sha_of_items(names: list[str]) -> str:
 
 def item_report(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
     """The digest per document: doc_id, n_words, n_hit, n_items, items_sha256, contaminated, longest_match."""
-    m = mark_items(docs.select("doc_id", "text"), items, clean=False, **options)
+    m, mark = mark_items(docs.select("doc_id", "text"), items, clean=False, **options)
     return m.select(
         "doc_id",
-        F.col(MARK + ".n_words").alias("n_words"),
-        F.col(MARK + ".n_hit").alias("n_hit"),
-        F.size(MARK + ".items").cast("long").alias("n_items"),
-        F.sha2(F.array_join(MARK + ".items", ","), 256).alias("items_sha256"),
-        (F.col(MARK + ".n_hit") > 0).alias("contaminated"),
-        F.col(MARK + ".longest_match").alias("longest_match"),
+        F.col(mark + ".n_words").alias("n_words"),
+        F.col(mark + ".n_hit").alias("n_hit"),
+        F.size(mark + ".items").cast("long").alias("n_items"),
+        F.sha2(F.array_join(mark + ".items", ","), 256).alias("items_sha256"),
+        (F.col(mark + ".n_hit") > 0).alias("contaminated"),
+        F.col(mark + ".longest_match").alias("longest_match"),
     )
 
 
@@ -259,10 +268,10 @@ def remove_items(docs: DataFrame, items: DataFrame, *, max_coverage: float = 0.8
     min_length is the window: matches at least so long are removed. n_chars, where it is a column,
     follows the new text.
     """
-    m = mark_items(docs, items, text_col=text_col, window=min_length, **options)
-    m = m.where((F.col(MARK + ".n_hit") == 0) | (F.col(MARK + ".n_hit") <= max_coverage * F.col(MARK + ".n_words")))
-    hit = F.col(MARK + ".n_hit") > 0
-    new = {text_col: F.when(hit, F.col(MARK + ".clean_text")).otherwise(F.col(text_col))}
+    m, mark = mark_items(docs, items, text_col=text_col, window=min_length, **options)
+    m = m.where((F.col(mark + ".n_hit") == 0) | (F.col(mark + ".n_hit") <= max_coverage * F.col(mark + ".n_words")))
+    hit = F.col(mark + ".n_hit") > 0
+    new = {text_col: F.when(hit, F.col(mark + ".clean_text")).otherwise(F.col(text_col))}
     if "n_chars" in docs.columns:
-        new["n_chars"] = F.when(hit, F.length(MARK + ".clean_text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars"))
+        new["n_chars"] = F.when(hit, F.length(mark + ".clean_text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars"))
     return m.withColumns(new).select(*docs.columns)
