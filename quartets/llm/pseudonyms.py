@@ -13,7 +13,8 @@ A card's last digit is computed anew, so its image is valid too. A phone keeps i
 values have equal images in all documents, so links stay. Invalid candidates are left as they are.
 
 Defined results: a null text stays null with no finds; an empty one is empty; repeated rows have equal
-results; an empty table gives no rows; columns of the input pass through (``pii_count`` is replaced).
+results; an empty table gives no rows; columns of the input pass through (``pii_count`` is replaced); no
+pattern recurses, so a text of any length is read.
 """
 
 from __future__ import annotations
@@ -21,9 +22,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from quartets.llm.common import fresh
+
 ROUNDS = 8
 #: Formats of the values that are looked for.
-EMAIL = r"[A-Za-z0-9][A-Za-z0-9._%+-]{0,63}@[A-Za-z0-9-]{1,63}(?:\.[A-Za-z0-9-]{1,63})+"
+EMAIL = r"[A-Za-z0-9][A-Za-z0-9._%+-]{0,63}@[A-Za-z0-9-]{1,63}\.[A-Za-z0-9-][A-Za-z0-9.-]{0,190}"  # no group repeats: the pattern engine would recurse for each label
 PHONE = r"\+1 \([0-9]{3}\) [0-9]{3}-[0-9]{4}"
 DATE = r"[0-9]{4}-[0-9]{2}-[0-9]{2}"
 IPV4 = r"(?:[0-9]{1,3}\.){3}[0-9]{1,3}"
@@ -38,6 +41,11 @@ def _digest(key: str, tweak: Column, r: Column, other: Column) -> Column:
     return F.sha2(F.concat(F.lit(key), inner), 256)
 
 
+def _let(value: Column, body) -> Column:
+    """body(value), with the value computed once; an expression used twice in a lambda is computed twice."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
 def _shift(c: Column, by: Column) -> Column:
     def within(first: str, n: int):
         return F.char(F.lit(ord(first)) + (F.ascii(c) - ord(first) + by) % n)
@@ -47,8 +55,11 @@ def _shift(c: Column, by: Column) -> Column:
 
 def _shifted(half: Column, digest: Column) -> Column:
     """Each character moved by four digits of the digest, read around."""
-    by = lambda i: F.conv(F.substring(digest, (i * 4) % 64 + 1, F.lit(4)), 16, 10).cast("int") + F.floor(i / 16).cast("int") * 7
-    return F.transform(half, lambda c, i: _shift(c, by(i)))
+
+    def by(d, i):
+        return F.conv(F.substring(d, (i * 4) % 64 + 1, F.lit(4)), 16, 10).cast("int") + F.floor(i / 16).cast("int") * 7
+
+    return _let(digest, lambda d: F.transform(half, lambda c, i: _shift(c, by(d, i))))
 
 
 def permuted_text(value: Column, key: str, kind: str) -> Column:
@@ -93,33 +104,41 @@ def luhn_sum(digits: Column, odd_first: bool = True) -> Column:
 
 
 def _card(x: Column, key: str) -> Column:
-    digits = F.regexp_replace(x, "[ -]", "")
-    body = permuted_text(F.substring(digits, 1, F.length(digits) - 1), key, "card")
-    new = F.concat(body, ((10 - luhn_sum(body, False) % 10) % 10).cast("string"))
-    # digits go back to where separators left them
-    whole = F.transform(F.filter(F.split(x, ""), lambda c: c != ""), lambda c, i: F.when(c.between("0", "9"), F.substring(new, F.length(F.regexp_replace(F.substring(x, F.lit(1), i + 1), "[ -]", "")), F.lit(1))).otherwise(c))
-    return F.when(luhn_sum(digits) % 10 == 0, F.array_join(whole, ""))
+    def image(digits):
+        def with_check(body):
+            return F.concat(body, ((10 - luhn_sum(body, False) % 10) % 10).cast("string"))
+
+        def spread(new):  # digits go back to where separators left them
+            chars = F.filter(F.split(x, ""), lambda c: c != "")
+            place = lambda i: F.length(F.regexp_replace(F.substring(x, F.lit(1), i + 1), "[ -]", ""))
+            return F.array_join(F.transform(chars, lambda c, i: F.when(c.between("0", "9"), F.substring(new, place(i), F.lit(1))).otherwise(c)), "")
+
+        body = permuted_text(F.substring(digits, F.lit(1), F.length(digits) - 1), key, "card")
+        return F.when(luhn_sum(digits) % 10 == 0, _let(_let(body, with_check), spread))
+
+    return _let(F.regexp_replace(x, "[ -]", ""), image)
 
 
 def _phone(x: Column, key: str) -> Column:
     # the leading digits of area and exchange are 2 to 9: moved among eight values by the digest of the rest
     area, mid, last = F.substring(x, 5, 3), F.substring(x, 10, 3), F.substring(x, 14, 4)
+    valid = F.substring(area, 1, 1).between("2", "9") & F.substring(mid, 1, 1).between("2", "9")
     heads = (F.substring(area, 1, 1).cast("int") - 2) * 8 + F.substring(mid, 1, 1).cast("int") - 2
     tail = permuted_text(F.concat(F.substring(area, 2, 2), F.substring(mid, 2, 2), last), key, "phone")
     h = permuted_number(heads.cast("long"), 8, 8, key, "phone-heads")
-    image = F.concat(F.lit("+1 ("), (F.floor(h / 8) + 2).cast("string"), F.substring(tail, 1, 2), F.lit(") "), (h % 8 + 2).cast("string"), F.substring(tail, 3, 2), F.lit("-"), F.substring(tail, 5, 4))
-    valid = F.substring(area, 1, 1).between("2", "9") & F.substring(mid, 1, 1).between("2", "9")
+    parts = _let(F.struct(h.alias("h"), tail.alias("t")), lambda s: F.concat(F.lit("+1 ("), (F.floor(s["h"] / 8) + 2).cast("string"), F.substring(s["t"], 1, 2), F.lit(") "), (s["h"] % 8 + 2).cast("string"), F.substring(s["t"], 3, 2), F.lit("-"), F.substring(s["t"], 5, 4)))
     # other numbers of this form are no valid ones, but are personal all the same
     loose = permuted_text(F.concat(area, mid, last), key, "phone-loose")
-    rest = F.concat(F.lit("+1 ("), F.substring(loose, 1, 3), F.lit(") "), F.substring(loose, 4, 3), F.lit("-"), F.substring(loose, 7, 4))
-    return F.when(valid, image).otherwise(rest)
+    rest = _let(loose, lambda v: F.concat(F.lit("+1 ("), F.substring(v, 1, 3), F.lit(") "), F.substring(v, 4, 3), F.lit("-"), F.substring(v, 7, 4)))
+    return F.when(valid, parts).otherwise(rest)
 
 
 def _ipv4(x: Column, key: str) -> Column:
     parts = F.transform(F.split(x, r"\."), lambda p: p.cast("long"))
     valid = F.forall(parts, lambda p: p <= 255)
     n = permuted_number(parts[1] * 65536 + parts[2] * 256 + parts[3], 4096, 4096, key, "ipv4")
-    return F.when(valid, F.concat_ws(".", parts[0].cast("string"), F.floor(n / 65536).cast("string"), (F.floor(n / 256) % 256).cast("string"), (n % 256).cast("string")))
+    image = _let(n, lambda v: F.concat_ws(".", parts[0].cast("string"), F.floor(v / 65536).cast("string"), (F.floor(v / 256) % 256).cast("string"), (v % 256).cast("string")))
+    return F.when(valid, image)
 
 
 def _date(x: Column, key: str) -> Column:
@@ -144,12 +163,13 @@ def pseudonym(x: Column, key: str) -> Column:
 
 def pseudonymise(docs: DataFrame, key: str, *, text: str = "text") -> DataFrame:
     """docs with personal data replaced in text, and pii_count, the number of values replaced."""
-    names = [c for c in docs.columns if c not in ("pii_count", "_new")]
+    names = [c for c in docs.columns if c != "pii_count"]
+    (new,) = fresh([*names, "pii_count"], "_new")
     pattern = F.lit(ANY)
     pair = F.transform(F.regexp_extract_all(F.col(text), pattern, F.lit(0)), lambda x: F.struct(x.alias("was"), pseudonym(x, key).alias("now")))
-    some = docs.withColumn("_new", F.when(F.col(text).rlike("[0-9@]"), pair))
+    some = docs.withColumn(new, F.when(F.col(text).rlike("[0-9@]"), pair))
     gaps = F.split(F.col(text), ANY, -1)
-    whole = F.array_join(F.zip_with(gaps, F.col("_new"), lambda g, p: F.concat(g, F.coalesce(p["now"], p["was"], F.lit("")))), "")
-    count = F.coalesce(F.size(F.filter("_new", lambda p: p["now"].isNotNull())), F.lit(0))
-    changed = F.coalesce(F.size("_new"), F.lit(0)) > 0
+    whole = F.array_join(F.zip_with(gaps, F.col(new), lambda g, p: F.concat(g, F.coalesce(p["now"], p["was"], F.lit("")))), "")
+    count = F.coalesce(F.size(F.filter(new, lambda p: p["now"].isNotNull())), F.lit(0))
+    changed = F.coalesce(F.size(new), F.lit(0)) > 0
     return some.select(*[F.when(changed, whole).otherwise(F.col(c)).alias(c) if c == text else F.col(c) for c in names], F.when(changed, count).otherwise(0).cast("long").alias("pii_count"))
