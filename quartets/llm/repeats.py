@@ -1,7 +1,7 @@
 """Suffix-array deduplication with run-length indexes: every byte inside a repeated string of 200 bytes goes.
 
 1. Equal whole texts are one text with a count.
-2. Each window of ``length`` bytes is dealt by the least hash of its ``GRAM``-byte grams. Successive windows
+2. Each window of ``length`` bytes is dealt by the least hash of its ``gram``-byte grams. Successive windows
    with one such anchor are a piece, a string of bounded size; equal windows have equal anchors, whatever
    document holds them, so an anchor seen once needs an index only if its piece may hold a window twice: its
    anchor then rules on after a window that begins with it. Only (text, anchor, place) is shuffled here.
@@ -11,12 +11,14 @@
    neighbours in suffix order, both ends of the run are sampled and their longest common prefix is the
    matching statistic that is streamed out. A match of other neighbours is the tail of such a one, as they
    share the preceding symbol too, so samples at run ends cover every repeated window.
-5. An anchor of more than ``CROWD`` distinct pieces would crowd a block; its windows are counted by
-   128-bit fingerprints instead, with partial sums, so that no task holds them all.
+5. An anchor of more than ``CROWD`` distinct pieces would crowd a block. Its pieces are texts of the same
+   problem with longer grams, which divide their windows further: steps 2 to 5 are repeated for them. At the
+   last, grams are as long as windows, a piece is one window and an anchor has one distinct piece.
 6. Matches go back to all owners of a piece, and each text takes the union.
 
 Defined results: null is an empty text; texts under ``length`` bytes keep all; repeated rows are copies of
-each other; matches never cross documents; an empty table gives no rows; columns pass through in ``remove``.
+each other; matches never cross documents; an empty table gives no rows; columns pass through in ``remove``;
+a text of any length is one row in one task, its pieces are rows of bounded size.
 """
 
 from __future__ import annotations
@@ -28,11 +30,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from quartets.llm.common import mix64, stored, utf8
+from quartets.llm.common import fresh, mix64, release, split_join, stored, utf8
 
 LENGTH, GRAM = 200, 64
 #: Distinct pieces of one anchor that go to a block, and bytes of pieces that a block is meant to hold.
-CROWD, BLOCK = 4000, 1 << 18
+CROWD, BLOCK = 1000, 1 << 18
 _P = np.uint64(0x9E3779B97F4A7C15)
 _P_INV = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 
@@ -187,43 +189,38 @@ def indexed(distinct: DataFrame, length: int, blocks: int) -> DataFrame:
     return dealt.select("block", "id", "piece").groupBy("block").applyInArrow(run, "id binary, spans array<struct<at:int,size:int>>")
 
 
-def counted(crowded: DataFrame, length: int) -> DataFrame:
-    """id, spans of pieces of crowded anchors: windows whose fingerprint more than one piece or place holds."""
-
-    def run(batches):
-        for batch in batches:
-            for i in range(batch.num_rows):
-                x = np.frombuffer(batch.column(1)[i].as_py(), np.uint8)
-                h1, h2 = grams(x, length), grams(x[::-1], length)[::-1]
-                n = len(h1)
-                yield pa.RecordBatch.from_arrays([pa.array([batch.column(0)[i].as_py()] * n, pa.binary()), pa.array(np.arange(n, dtype=np.int32)), pa.array(h1.astype(np.int64)), pa.array(h2.astype(np.int64))], names=["id", "at", "h1", "h2"])
-
-    windows = crowded.select("id", "piece").mapInArrow(run, "id binary, at int, h1 long, h2 long")
-    often = windows.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("h1", "h2")
-    return windows.join(often, ["h1", "h2"]).groupBy("id").agg(F.collect_list(F.struct("at", F.lit(length).alias("size"))).alias("spans"))
+def spans_in(texts: DataFrame, length: int, gram: int) -> DataFrame:
+    """key, spans of the strings of ``length`` bytes that texts (key, text), all distinct, hold more than once in all."""
+    places = pieces_of(texts, length, gram)
+    often = places.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.max("twice").alias("twice")).where("n > 1 or twice").select("anchor")
+    mine = split_join(places.drop("twice"), often, "anchor").groupBy("key").agg(F.collect_list(F.struct("anchor", "start", "windows")).alias("places"))
+    found = stored(cut_out(texts.join(mine, "key"), length).withColumn("id", F.unhex(F.md5("piece"))))
+    distinct = stored(found.groupBy("id").agg(F.first("anchor").alias("anchor"), F.first("piece").alias("piece"), F.count(F.lit(1)).alias("n")))
+    owners = stored(found.select("id", "key", "start"), found)
+    per = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("pieces"), F.sum(F.octet_length("piece")).alias("bytes"), F.max("n").alias("most"))
+    per = stored(per.where("pieces > 1 or most = 1"))  # one piece, once: it may hold a window twice
+    calm = F.col("pieces") <= CROWD if gram < length else F.lit(True)
+    totals = per.agg(F.sum(F.when(calm, F.col("bytes"))).alias("calm"), F.count(F.when(~calm, 1)).alias("crowded")).first()
+    some = split_join(distinct, per.select("anchor", "pieces"), "anchor")
+    spans = indexed(some.where(calm), length, max(1, -(-(totals["calm"] or 0) // BLOCK)))
+    if totals["crowded"]:
+        again = stored(some.where(~calm).select(F.col("id").alias("key"), F.col("piece").alias("text")))
+        spans = spans.unionByName(spans_in(again, length, length - (length - gram) // 4).withColumnRenamed("key", "id"))
+    spans = stored(spans)
+    once = distinct.where("n = 1").select("id")
+    whole = distinct.where("n > 1").select("id", F.array(F.struct(F.lit(0).alias("at"), F.octet_length("piece").alias("size"))).alias("spans"))
+    owned = owners.join(spans.join(once, "id", "left_semi").unionByName(whole), "id")
+    moved = F.transform("spans", lambda s: F.struct((s["at"] + F.col("start")).alias("at"), s["size"].alias("size")))
+    out = stored(owned.select("key", moved.alias("spans")).groupBy("key").agg(F.flatten(F.collect_list("spans")).alias("spans")))
+    release(distinct, owners, per, spans, *([again] if totals["crowded"] else []))
+    return out
 
 
 def repeated(docs: DataFrame, *, text: str = "text", length: int = LENGTH, gram: int = GRAM) -> tuple[DataFrame, DataFrame]:
     """(distinct texts: key, text, copies; key and spans of those that hold repeated strings)."""
-    spark = docs.sparkSession
     full = F.coalesce(F.col(text), F.lit(""))
-    texts = stored(docs.select(F.unhex(F.md5(full)).alias("key"), full.alias("text")).groupBy("key").agg(F.first("text").alias("text"), F.count(F.lit(1)).alias("copies")))
-    work = texts.where(F.octet_length("text") >= length)
-    places = pieces_of(work, length, gram)
-    often = places.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.max("twice").alias("twice")).where("n > 1 or twice").select("anchor")
-    mine = places.join(often, "anchor").groupBy("key").agg(F.collect_list(F.struct("anchor", "start", "windows")).alias("places"))
-    found = stored(cut_out(work.join(mine, "key"), length).withColumn("id", F.unhex(F.md5("piece"))))
-    distinct = stored(found.groupBy("id").agg(F.first("anchor").alias("anchor"), F.first("piece").alias("piece"), F.count(F.lit(1)).alias("n")))
-    per = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("pieces"), F.sum(F.octet_length("piece")).alias("bytes"), F.max("n").alias("most")).where("pieces > 1 or most = 1").drop("most")  # one piece, once: it may hold a window twice
-    sums = per.where(F.col("pieces") <= CROWD).agg(F.sum("bytes")).first()[0] or 0
-    marked = distinct.where("n = 1").join(per.drop("bytes"), "anchor", "left_semi").select("anchor", "id")
-    some = distinct.join(per.drop("bytes"), "anchor")
-    spans = indexed(some.where(F.col("pieces") <= CROWD), length, max(1, -(-sums // BLOCK)))
-    spans = spans.unionByName(counted(some.where(F.col("pieces") > CROWD), length)).join(marked.select("id"), "id", "left_semi")
-    whole = distinct.where("n > 1").select("id", F.array(F.struct(F.lit(0).alias("at"), F.octet_length("piece").alias("size"))).alias("spans"))
-    owned = found.select("id", "key", "start").join(spans.unionByName(whole), "id")
-    moved = F.transform("spans", lambda s: F.struct((s["at"] + F.col("start")).alias("at"), s["size"].alias("size")))
-    return texts, owned.select("key", moved.alias("spans")).groupBy("key").agg(F.flatten(F.collect_list("spans")).alias("spans"))
+    texts = stored(docs.select(F.unhex(F.md5(full)).alias("key"), full.cast("binary").alias("text")).groupBy("key").agg(F.first("text").alias("text"), F.count(F.lit(1)).alias("copies")))
+    return texts, spans_in(texts.where(F.octet_length("text") >= length).select("key", "text"), length, gram)
 
 
 def merged(spans: list, n: int, copies: int, length: int) -> list[tuple[int, int]]:
@@ -248,7 +245,7 @@ def judged(docs: DataFrame, *, text: str = "text", length: int = LENGTH, **optio
             rows = []
             for i in range(batch.num_rows):
                 key, value, copies, found = (batch.column(c)[i].as_py() for c in range(4))
-                raw = value.encode()
+                raw = value
                 runs, at, kept = merged(found, len(raw), copies, length), 0, []
                 for a, b in runs:
                     kept.append(raw[at:a])
@@ -271,6 +268,7 @@ def repeat_report(docs: DataFrame, **options) -> DataFrame:
 
 def remove(docs: DataFrame, *, text: str = "text", **options) -> DataFrame:
     """docs without repeated strings; a character that is cut in part is replaced by U+FFFD."""
-    out = judged(docs, text=text, **options).select(F.col("key").alias("_key"), F.decode("kept", "UTF-8").alias("_kept"))
-    rows = docs.withColumn("_key", F.unhex(F.md5(F.coalesce(F.col(text), F.lit("")))))
-    return rows.join(out, "_key").withColumn(text, F.when(F.col(text).isNotNull(), F.col("_kept"))).select(*docs.columns)
+    key, kept = fresh(docs.columns, "_key", "_kept")
+    out = judged(docs, text=text, **options).select(F.col("key").alias(key), F.decode("kept", "UTF-8").alias(kept))
+    rows = docs.withColumn(key, F.unhex(F.md5(F.coalesce(F.col(text), F.lit("")))))
+    return rows.join(out, key).withColumn(text, F.when(F.col(text).isNotNull(), F.col(kept))).select(*docs.columns)
