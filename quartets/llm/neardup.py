@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from quartets.llm.common import ARROW_ROWS, WORD_BYTES, durable, mix64, small_batches, utf8
+from quartets.llm.common import ARROW_ROWS, WORD_BYTES, fresh, mix64, release, small_batches, split_join, stored, utf8
 
 WORDS = 5
 BANDS, BAND_ROWS = 24, 6
@@ -83,12 +83,12 @@ def shingles(raw: bytes, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 def counted(owner: np.ndarray, h: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct shingles of each document with their counts, by document and hash (40 bits of it)."""
-    key = np.sort((owner.astype(np.uint64) << np.uint64(40)) | (h >> np.uint64(24)))
+    """Distinct shingles of each document with their counts, by document and hash (48 bits of it, as in coded())."""
+    key = np.sort((owner.astype(np.uint64) << np.uint64(48)) | (h >> np.uint64(16)))
     new = np.ones(len(key), bool)
     new[1:] = key[1:] != key[:-1]
     at = np.flatnonzero(new)
-    return (key[at] >> np.uint64(40)).astype(np.int64), key[at] & np.uint64((1 << 40) - 1), np.diff(np.concatenate((at, [len(key)])))
+    return (key[at] >> np.uint64(48)).astype(np.int64), key[at] & np.uint64((1 << 48) - 1), np.diff(np.concatenate((at, [len(key)])))
 
 
 def sketch(doc: np.ndarray, element: np.ndarray, weight: np.ndarray, n_docs: int, registers: int = REGISTERS) -> np.ndarray:
@@ -288,93 +288,98 @@ def _print_of(edges: DataFrame) -> tuple:
 
 
 def components(edges: DataFrame) -> DataFrame:
-    """key, label (the least key of its component) of all ends of the edges, by alternating stars."""
-    star = durable(edges.where("a <> b").distinct())
+    """key, label (the least key of its component) of all ends of the edges, by alternating stars.
+
+    Edges run from the greater key a to the lesser one b. Small stars: all that a points to, and a, point
+    to the least of them. Large stars: what points to b points to the least that b points to.
+    """
+    star = stored(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
     seen = None
     while True:
-        both = star.select("a", "b").unionByName(star.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("m"))
-        large = both.join(least, "a").where("b > a and b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
-        down = large.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct()
-        down = durable(down)
-        low = down.groupBy("a").agg(F.min("b").alias("m"))
-        small = down.join(low, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.select("a", F.col("m").alias("b")))
-        star = durable(small.distinct())
+        low = star.groupBy("a").agg(F.min("b").alias("m"))
+        rest = split_join(star, low, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        small = stored(rest.unionByName(low.select("a", F.col("m").alias("b"))).distinct(), star)
+        up = small.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("b"), "m")
+        star = stored(split_join(small, up, "b", "left").select("a", F.coalesce("m", "b").alias("b")).distinct(), small)
         now = _print_of(star)
         if now == seen:
             break
         seen = now
-    labels = star.select(F.col("a").alias("key"), F.col("b").alias("label"))
-    return labels.unionByName(star.select(F.col("b").alias("key"), F.col("b").alias("label")).distinct())
+    labels = star.select(F.col("a").alias("key"), F.col("b").alias("label")).unionByName(star.select(F.col("b").alias("key"), F.col("b").alias("label")).distinct())
+    return stored(labels, star)
 
 
-def classes(docs: DataFrame, *, text: str = "text", id_col: str = "doc_id", similarity: float = SIMILARITY, leaders: int = 1) -> tuple[DataFrame, DataFrame]:
-    """(signatures of all rows with words, key and label of every text that has a near copy)."""
+def classes(docs: DataFrame, *, text: str = "text", id_col: str = "doc_id", similarity: float = SIMILARITY) -> tuple[DataFrame, DataFrame]:
+    """(key and doc_id of all rows with words, key and label of every text that has a near copy)."""
     spark = docs.sparkSession
     small_batches(spark)
-    sigs = durable(signatures(docs, text, id_col))
-    rows = sigs.select("key", F.posexplode("bands").alias("band", "h"))
-    buckets = rows.groupBy("band", "h").agg(F.min("key").alias("low"), F.max("key").alias("high")).where("low <> high").select("band", "h")
-    members = durable(rows.join(buckets, ["band", "h"]).select(F.xxhash64("band", "h").alias("bucket"), "key").distinct())
+    sigs = stored(signatures(docs, text, id_col))
+    one = sigs.groupBy("key").agg(F.min("bands").alias("bands"))
+    rows = one.select("key", F.posexplode("bands").alias("band", "h")).select("key", F.xxhash64("band", "h").alias("bucket"))
+    # any member may lead, by one draw for all buckets, so a large class leads most of its buckets
+    draw = F.struct(F.xxhash64("key").alias("draw"), "key")
+    buckets = rows.groupBy("bucket").agg(F.min(draw).alias("least"), F.count(F.lit(1)).alias("n")).where("n > 1").select("bucket", F.col("least.key").alias("lead"))
+    members = stored(split_join(rows, buckets, "bucket").select("bucket", "key", "lead"))
+    nodes = stored(sigs.select("key", "doc_id"), sigs)
     some = members.select("key").distinct()
-    texts = docs.select(F.unhex(F.md5(F.col(text))).alias("key"), F.col(text).alias("text")).join(some, "key", "left_semi")
-    bags = durable(payloads(texts.dropDuplicates(["key"])))
-    tested, labels = None, None
-    for turn in range(leaders + 1):
-        if labels is None:
-            named = members.withColumn("label", F.col("key"))
-        else:
-            named = members.join(labels, "key", "left").select("bucket", "key", F.coalesce("label", "key").alias("label"))
-        ends = named.groupBy("bucket").agg(F.min("label").alias("l1"), F.max("label").alias("l2")).where("l1 <> l2").select("bucket")
-        named = durable(named.join(ends, "bucket"))  # a bucket within one class has nothing left to tell
-        if turn < leaders:  # any member may lead, so a large class leads most of its buckets
-            draw = F.struct(F.xxhash64("key", F.lit(turn)).alias("draw"), "key", "label")
-            other = named.groupBy("bucket").agg(F.min(draw).alias("lead")).select("bucket", F.col("lead.key").alias("b"), F.col("lead.label").alias("label_b"))
-            pairs = named.join(other, "bucket").where("label <> label_b")
-        else:  # all that share a bucket but no class
-            sized = _sized(named)
-            few = named.join(sized.where(F.col("members") <= FEW).select("bucket"), "bucket")
-            other = few.select("bucket", F.col("key").alias("b"), F.col("label").alias("label_b"))
-            pairs = few.join(other, "bucket").where("key < b and label <> label_b")
-        new = pairs.select(F.least("key", "b").alias("a"), F.greatest("key", "b").alias("b")).distinct()
-        if tested is not None:
-            new = new.join(tested, ["a", "b"], "left_anti")
-        new = durable(new)
+    texts = docs.select(F.unhex(F.md5(F.col(text))).alias("key"), F.col(text).alias("text")).dropDuplicates(["key"])  # within each task first
+    bags = stored(payloads(texts.join(some, "key", "left_semi")))
+
+    def tested(pairs: DataFrame, more: DataFrame | None = None) -> DataFrame:
         small_batches(spark, PAIR_ROWS)
-        found = verified(new, bags, similarity)
-        if turn == leaders:
-            found = found.unionByName(across(named, sized.where(F.col("members") > FEW), bags, similarity))
-        found = durable(found)
-        small_batches(spark, ARROW_ROWS)
-        tested = new if tested is None else tested.unionByName(new)
-        if labels is None:
-            labels = durable(components(found))
-        elif not found.isEmpty():  # the stars so far say all that older links say
-            labels = durable(components(labels.select(F.col("key").alias("a"), F.col("label").alias("b")).unionByName(found)))
-    return sigs, labels
+        good = verified(pairs, bags, similarity)
+        good = stored(good if more is None else good.unionByName(more))
+        small_batches(spark)
+        return good
+
+    led = stored(members.where("key <> lead").select(F.least("key", "lead").alias("a"), F.greatest("key", "lead").alias("b")).distinct())
+    found = tested(led)
+    labels = components(found)
+    # what is left: members of one bucket in different classes
+    named = members.join(labels, "key", "left").select("bucket", "key", F.coalesce("label", "key").alias("label"))
+    ends = named.groupBy("bucket").agg(F.min("label").alias("l1"), F.max("label").alias("l2")).where("l1 <> l2").select("bucket")
+    mixed = stored(split_join(named, ends, "bucket"), members)
+    sized = _sized(mixed)
+    few = mixed.join(sized.where(F.col("members") <= FEW).select("bucket"), "bucket")
+    other = few.select("bucket", F.col("key").alias("b"), F.col("label").alias("label_b"))
+    pairs = few.join(other, "bucket").where("key < b and label <> label_b").select(F.col("key").alias("a"), "b").distinct()
+    new = stored(pairs.join(led, ["a", "b"], "left_anti"), led)
+    across_ = across(mixed, sized.where(F.col("members") > FEW), bags, similarity)
+    more = tested(new, across_)
+    if not more.isEmpty():  # the stars so far say all that the links before said
+        old = labels
+        labels = components(old.select(F.col("key").alias("a"), F.col("label").alias("b")).unionByName(more))
+        release(old)
+    release(found, more, new, mixed, bags)
+    return nodes, labels
+
+
+def _bare(text: str):
+    """Whether a text has no words."""
+    return ~F.coalesce(F.col(text).rlike("[0-9A-Za-z\\x{80}-\\x{10FFFF}]"), F.lit(False))
 
 
 def class_table(docs: DataFrame, *, id_col: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """Per row of docs: doc_id, class_id (least doc_id of its class), class_size."""
-    sigs, labels = classes(docs, text=text, id_col=id_col, **options)
-    nodes = sigs.select("key", "doc_id").join(labels, "key", "left").select("doc_id", F.coalesce("label", "key").alias("label"))
+    rows, labels = classes(docs, text=text, id_col=id_col, **options)
+    nodes = rows.join(labels, "key", "left").select("doc_id", F.coalesce("label", "key").alias("label"))
     named = nodes.groupBy("label").agg(F.min("doc_id").alias("class_id"), F.count(F.lit(1)).alias("class_size"))
-    with_words = nodes.join(named, "label").select("doc_id", "class_id", "class_size")
-    bare = docs.where(~F.coalesce(F.col(text).rlike("[0-9A-Za-z\\x{80}-\\x{10FFFF}]"), F.lit(False)))
-    return with_words.unionByName(bare.select(F.col(id_col).cast("long").alias("doc_id"), F.col(id_col).cast("long").alias("class_id"), F.lit(1).cast("long").alias("class_size")))
+    with_words = split_join(nodes, named, "label").select("doc_id", "class_id", "class_size")
+    own = F.col(id_col).cast("long")
+    return with_words.unionByName(docs.where(_bare(text)).select(own.alias("doc_id"), own.alias("class_id"), F.lit(1).cast("long").alias("class_size")))
 
 
 def keep_one(docs: DataFrame, *, id_col: str = "doc_id", text: str = "text", **options) -> DataFrame:
-    """docs with one document of each class: the least id, then the least text hash; rows without words stay."""
-    _, labels = classes(docs, text=text, id_col=id_col, **options)
+    """docs with one document of each class: the least id, then the least hash of the row; rows without words stay."""
+    nodes, labels = classes(docs, text=text, id_col=id_col, **options)
+    release(nodes)
     names = docs.columns
-    keyed = docs.withColumn("_key", F.unhex(F.md5(F.col(text))))
-    bare = ~F.coalesce(F.col(text).rlike("[0-9A-Za-z\\x{80}-\\x{10FFFF}]"), F.lit(False))
+    k, h = fresh(names, "_key", "_h")
+    key, own = F.unhex(F.md5(F.col(text))), F.xxhash64(*names)
     # one candidate row for each text, then the best text of each class
-    row = F.struct(F.col(id_col).isNull().alias("n"), F.col(id_col).alias("i"), F.xxhash64(*names).alias("h"))
-    best = keyed.where(~bare).groupBy("_key").agg(F.min(row).alias("_row"))
-    best = best.join(labels, best["_key"] == labels["key"], "left").select("_key", "_row", F.coalesce("label", "_key").alias("_label"))
-    chosen = best.groupBy("_label").agg(F.min(F.struct("_row", "_key")).alias("b")).select(F.col("b._key").alias("_key"), F.col("b._row.i").alias("_i"), F.col("b._row.h").alias("_h"))
-    kept = keyed.withColumn("_h", F.xxhash64(*names)).join(chosen.drop("_i"), ["_key", "_h"], "left_semi")
-    kept = kept.where(~bare).dropDuplicates(["_key", "_h"]).select(*names)
-    return kept.unionByName(docs.where(bare))
+    row = F.struct(F.col(id_col).isNull().alias("n"), F.col(id_col).alias("i"), own.alias("h"))
+    best = docs.where(~_bare(text)).groupBy(key.alias("key")).agg(F.min(row).alias("row"))
+    best = best.join(labels, "key", "left").select("key", "row", F.coalesce("label", "key").alias("label"))
+    chosen = best.groupBy("label").agg(F.min(F.struct("row", "key")).alias("b")).select(F.col("b.key").alias(k), F.col("b.row.h").alias(h))
+    kept = docs.withColumns({k: key, h: own}).where(~_bare(text)).join(chosen, [k, h], "left_semi")
+    return kept.dropDuplicates([k, h]).select(*names).unionByName(docs.where(_bare(text)))
