@@ -55,9 +55,23 @@ def stored(df: DataFrame, *old: DataFrame) -> DataFrame:
     return out
 
 
+def bucketed(df: DataFrame, key: str) -> DataFrame:
+    """stored(df) in buckets by a key, as many as shuffles have partitions: joins by the key don't shuffle it again."""
+    spark = df.sparkSession
+    name = f"stored_{uuid.uuid4().hex}"
+    path = f"{shared_folder(spark)}/{name}"
+    df.write.bucketBy(int(spark.conf.get("spark.sql.shuffle.partitions")), key).option("path", path).option("compression", "zstd").saveAsTable(name)
+    out = spark.table(name)
+    out._stored_at, out._stored_as = path, name
+    spark.sparkContext._jvm.System.gc()
+    return out
+
+
 def release(*tables: DataFrame) -> None:
-    """Removes tables that stored() has written; others are left alone."""
+    """Removes tables that stored() or bucketed() has written; others are left alone."""
     for t in tables:
+        if name := t.__dict__.get("_stored_as"):
+            t.sparkSession.sql(f"DROP TABLE IF EXISTS {name}")
         if path := t.__dict__.get("_stored_at"):
             at = t.sparkSession.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
             at.getFileSystem(t.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(at, True)

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from quartets.llm.common import fresh, mix64, release, split_join, stored, utf8
+from quartets.llm.common import bucketed, fresh, mix64, release, split_join, stored, utf8
 
 LENGTH, GRAM = 200, 64
 #: Distinct pieces of one anchor that go to a block, and bytes of pieces that a block is meant to hold.
@@ -192,11 +192,11 @@ def indexed(distinct: DataFrame, length: int, blocks: int) -> DataFrame:
 def spans_in(texts: DataFrame, length: int, gram: int) -> DataFrame:
     """key, spans of the strings of ``length`` bytes that texts (key, text), all distinct, hold more than once in all."""
     places = pieces_of(texts, length, gram)
-    often = places.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.max("twice").alias("twice")).where("n > 1 or twice").select("anchor")
-    mine = split_join(places.drop("twice"), often, "anchor").groupBy("key").agg(F.collect_list(F.struct("anchor", "start", "windows")).alias("places"))
+    often = stored(places.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.max("twice").alias("twice")).where("n > 1 or twice").select("anchor"))
+    mine = places.drop("twice").join(often, "anchor").groupBy("key").agg(F.collect_list(F.struct("anchor", "start", "windows")).alias("places"))
     found = stored(cut_out(texts.join(mine, "key"), length).withColumn("id", F.unhex(F.md5("piece"))))
     distinct = stored(found.groupBy("id").agg(F.first("anchor").alias("anchor"), F.first("piece").alias("piece"), F.count(F.lit(1)).alias("n")))
-    owners = stored(found.select("id", "key", "start"), found)
+    owners = stored(found.select("id", "key", "start"), found, often)
     per = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("pieces"), F.sum(F.octet_length("piece")).alias("bytes"), F.max("n").alias("most"))
     per = stored(per.where("pieces > 1 or most = 1"))  # one piece, once: it may hold a window twice
     calm = F.col("pieces") <= CROWD if gram < length else F.lit(True)
@@ -219,7 +219,7 @@ def spans_in(texts: DataFrame, length: int, gram: int) -> DataFrame:
 def repeated(docs: DataFrame, *, text: str = "text", length: int = LENGTH, gram: int = GRAM) -> tuple[DataFrame, DataFrame]:
     """(distinct texts: key, text, copies; key and spans of those that hold repeated strings)."""
     full = F.coalesce(F.col(text), F.lit(""))
-    texts = stored(docs.select(F.unhex(F.md5(full)).alias("key"), full.cast("binary").alias("text")).groupBy("key").agg(F.first("text").alias("text"), F.count(F.lit(1)).alias("copies")))
+    texts = bucketed(docs.select(F.unhex(F.md5(full)).alias("key"), full.cast("binary").alias("text")).groupBy("key").agg(F.first("text").alias("text"), F.count(F.lit(1)).alias("copies")), "key")
     return texts, spans_in(texts.where(F.octet_length("text") >= length).select("key", "text"), length, gram)
 
 
