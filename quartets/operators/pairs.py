@@ -16,10 +16,11 @@ def max_value(pairs: DataFrame) -> DataFrame:
 def significant(pairs: DataFrame, tau: float, *, relative: bool = False, convention: str = "rooted") -> DataFrame:
     """Pairs (with un-rooted value v) that may matter in some quartet; tau2 is added, the squared tolerance.
 
-    relative: tau is a multiple of the greatest value. rooted: sqrt(v) >= tau / sqrt(max); printed: v >= tau / max.
+    rooted: sqrt(v) >= tau / sqrt(max), as a product of roots is compared with tau; printed: v >= tau / max, as
+    a product of un-rooted values is. relative: tau is a multiple of the greatest such product, max or max^2.
     """
     top = F.broadcast(max_value(pairs))
-    t = F.lit(float(tau)) * (F.col("m") if relative else 1.0)
+    t = F.lit(float(tau)) * (1.0 if not relative else F.col("m") if convention == "rooted" else F.col("m") * F.col("m"))
     kept = pairs.join(top, F.lit(True)).withColumn("tau2", t * t)
     v = F.col("v").cast("double")
     return kept.where(v * F.col("m") >= F.col("tau2") if convention == "rooted" else v * F.col("m") >= t).drop("m")

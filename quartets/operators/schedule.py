@@ -3,9 +3,10 @@
 from __future__ import annotations
 
 import heapq
+import math
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -13,55 +14,100 @@ def static_only(tasks: DataFrame) -> DataFrame:
     return tasks.groupBy("worker").agg(F.count(F.lit(1)).alias("tasks"), F.sum("cost").alias("busy"))
 
 
+def snake(tasks: DataFrame, p: int) -> DataFrame:
+    """Tasks in order of falling cost, dealt to the workers forth and back: worker, tasks, busy.
+
+    The order is global; its ranks are counted by cost first, so no task sorts all tasks.
+    """
+    sizes = tasks.groupBy("cost").agg(F.count(F.lit(1)).alias("n"))
+    before = Window.orderBy(F.desc("cost")).rowsBetween(Window.unboundedPreceding, -1)  # one row a cost
+    first = sizes.withColumn("first", F.coalesce(F.sum("n").over(before), F.lit(0))).select("cost", "first")
+    rank = F.col("first") + F.row_number().over(Window.partitionBy("cost").orderBy("m", "n")) - 1
+    turn = F.pmod(rank, F.lit(2 * p))
+    dealt = tasks.join(first, "cost").withColumn("worker", F.when(turn < p, turn).otherwise(2 * p - 1 - turn).cast("int"))
+    return static_only(dealt)
+
+
 def load_balance(workers: DataFrame) -> DataFrame:
     """The busiest worker's time over the mean; 1 is perfect."""
     return workers.agg((F.max("busy") / F.avg("busy")).alias("balance"))
 
 
-def stealing(tasks: DataFrame, rows: int, cols: int, *, share: float = 0.5, copy_cost: float = 0.0) -> DataFrame:
-    """Exact simulation: an idle worker looks along the grid from its own row on and takes a share of the first queue with work.
+def stolen(costs: dict[int, list[float]], rows: int, cols: int, *, share: float = 0.5, count: int | None = None, fetch: dict[int, float] | None = None, flush: float = 0.0) -> pd.DataFrame:
+    """Exact simulation: worker, finish, busy, tasks, steals, victims, atomics.
 
-    Works on one row of costs for each worker, gathered by task blocks, so its input is as small as the
-    worker grid allows; returns worker, finish, steals, victims.
+    The worker whose clock is least goes on: it pops its front task, or, with none left, looks along the grid
+    from the start of its own row and takes a share (rounded up) or a count from the back of the first queue
+    that has work. A new victim costs a copy of its buffer and a flush of the buffer held before; the first
+    fetch of a worker's own buffer is on its clock from the start, a last flush at the end.
     """
-    p = rows * cols
+    p, fetch = rows * cols, fetch or {}
+    queues = {w: list(costs.get(w, [])) for w in range(p)}
+    head = [0] * p
+    busy, done, steals, atomics, victims = [0.0] * p, [0] * p, [0] * p, [0] * p, [[] for _ in range(p)]
+    finish, current = [0.0] * p, [None] * p
+    ready = [(fetch.get(w, 0.0), w) for w in range(p)]
+    heapq.heapify(ready)
+    while ready:
+        now, w = heapq.heappop(ready)
+        if head[w] >= len(queues[w]):
+            start = w // cols * cols
+            rich = next((v for v in ((start + k) % p for k in range(p)) if v != w and head[v] < len(queues[v])), None)
+            if rich is None:
+                finish[w] = now + flush
+                continue
+            left = len(queues[rich]) - head[rich]
+            k = min(left, count) if count else max(1, math.ceil(left * share))
+            queues[w], head[w] = queues[rich][len(queues[rich]) - k :], 0
+            del queues[rich][len(queues[rich]) - k :]
+            steals[w] += 1
+            atomics[rich] += 1
+            if rich != current[w]:
+                now += fetch.get(rich, 0.0) + (flush if current[w] is not None else 0.0)
+                current[w] = rich
+                victims[w].append(rich)
+        cost = queues[w][head[w]]
+        head[w] += 1
+        atomics[w] += 1
+        busy[w], done[w] = busy[w] + cost, done[w] + 1
+        heapq.heappush(ready, (now + cost, w))
+    return pd.DataFrame({"worker": range(p), "finish": finish, "busy": busy, "tasks": done, "steals": steals, "victims": [len(set(v)) for v in victims], "atomics": atomics})
+
+
+def stealing(tasks: DataFrame, rows: int, cols: int, **options) -> DataFrame:
+    """stolen() of a task list: it needs one clock for all, so costs alone, not tasks, go to one group."""
     lists = tasks.groupBy("worker").agg(F.transform(F.array_sort(F.collect_list(F.struct("m", "n", "cost"))), lambda x: x["cost"].cast("double")).alias("costs"))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        queues = {int(w): list(map(float, c)) for w, c in zip(pdf["worker"], pdf["costs"], strict=True)}
-        queues = {w: queues.get(w, []) for w in range(p)}
-        steals, victims, finish = [0] * p, [set() for _ in range(p)], [0.0] * p
-        ready = [(0.0, w) for w in range(p)]
-        while ready:
-            now, w = heapq.heappop(ready)
-            if not queues[w]:
-                order = [(w // cols * cols + k) % p for k in range(p)]
-                rich = next((v for v in order if v != w and queues[v]), None)
-                if rich is None:
-                    finish[w] = now
-                    continue
-                k = max(1, int(len(queues[rich]) * share))
-                queues[w], queues[rich] = queues[rich][-k:], queues[rich][:-k]
-                steals[w] += 1
-                now += copy_cost if rich not in victims[w] else 0.0
-                victims[w].add(rich)
-            heapq.heappush(ready, (now + queues[w].pop(0), w))
-        return pd.DataFrame({"worker": range(p), "finish": finish, "steals": steals, "victims": [len(v) for v in victims]})
-
-    return lists.groupBy(F.lit(0).alias("_one")).applyInPandas(lambda pdf: run(pdf), "worker int, finish double, steals long, victims long")
+        return stolen({int(w): list(map(float, c)) for w, c in zip(pdf["worker"], pdf["costs"], strict=True)}, rows, cols, **options)
+
+    return lists.groupBy(F.lit(0).alias("_one")).applyInPandas(lambda pdf: run(pdf), "worker int, finish double, busy double, tasks long, steals long, victims long, atomics long")
+
+
+def drawn(costs: list[float], p: int, access: float = 0.0) -> pd.DataFrame:
+    """Exact simulation of one counter from which p workers draw: worker, finish, busy, draws.
+
+    A draw holds the counter for ``access``, so draws queue up; each worker's last draw finds no task.
+    """
+    ready, draws, busy, finish, counter = [(0.0, w) for w in range(p)], [0] * p, [0.0] * p, [0.0] * p, 0.0
+    todo = iter(costs)
+    while ready:
+        now, w = heapq.heappop(ready)
+        counter = max(counter, now) + access
+        draws[w] += 1
+        cost = next(todo, None)
+        if cost is None:
+            finish[w] = counter
+            continue
+        busy[w] += float(cost)
+        heapq.heappush(ready, (counter + float(cost), w))
+    return pd.DataFrame({"worker": range(p), "finish": finish, "busy": busy, "draws": draws})
 
 
 def central_queue(costs: DataFrame, p: int, *, order: list[str], draw_cost: float = 0.0) -> DataFrame:
-    """Exact simulation of one counter from which each of p workers draws its next task: worker, finish, draws."""
+    """drawn() of a task list in an order: worker, finish, busy, draws."""
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        ready, draws, finish = [(0.0, w) for w in range(p)], [1] * p, [0.0] * p
-        for c in pdf.sort_values(order)["cost"].astype(float):
-            now, w = heapq.heappop(ready)
-            draws[w] += 1
-            heapq.heappush(ready, (now + draw_cost + c, w))
-        for now, w in ready:
-            finish[w] = now + draw_cost
-        return pd.DataFrame({"worker": range(p), "finish": finish, "draws": draws})
-
-    return costs.select(*order, "cost").groupBy(F.lit(0).alias("_one")).applyInPandas(lambda pdf: run(pdf), "worker int, finish double, draws long")
+        return drawn(pdf.sort_values(order)["cost"].astype(float).tolist(), p, draw_cost)
+
+    return costs.select(*order, "cost").groupBy(F.lit(0).alias("_one")).applyInPandas(lambda pdf: run(pdf), "worker int, finish double, busy double, draws long")

@@ -13,6 +13,8 @@ from quartets.sources.tables import table
 
 #: Fixed values of the workload: brands, tolerance as a share of the greatest pair value, worker grid.
 N, TAU, ROWS, COLS = 25, 0.0105, 3, 2
+#: A tolerance that drops pairs by the rooted rule; TAU does by the printed one.
+STRICT = 0.11
 
 
 def payload(spark, sf_dir):
@@ -170,12 +172,12 @@ def max_pair_value(spark, sf_dir):
     return pairs.max_value(payload(spark, sf_dir))
 
 
-@query("significant_pairs", PAIRS + "SELECT i, j, v FROM sig WHERE i >= j")
+@query("significant_pairs", f"WITH {USE} SELECT i, j, v FROM v, top WHERE i >= j AND v::DOUBLE * m >= ({STRICT} * m) * ({STRICT} * m)")
 def significant_pairs(spark, sf_dir):
-    return kept_pairs(spark, sf_dir).select("i", "j", "v")
+    return pairs.significant(payload(spark, sf_dir), STRICT, relative=True).select("i", "j", "v")
 
 
-@query("significant_pairs_printed", f"WITH {USE} SELECT i, j, v FROM v, top WHERE i >= j AND v::DOUBLE * m >= {TAU} * m")
+@query("significant_pairs_printed", f"WITH {USE} SELECT i, j, v FROM v, top WHERE i >= j AND v::DOUBLE * m >= {TAU} * (m * m)")
 def significant_pairs_printed(spark, sf_dir):
     return kept_pairs(spark, sf_dir, "printed").select("i", "j", "v")
 

@@ -1,3 +1,3 @@
 """Imports every module that registers queries."""
 
-from quartets.plans import brand, points, published, relations  # noqa: F401
+from quartets.plans import brand, points, published, relations, streams, surround  # noqa: F401

@@ -7,7 +7,6 @@ from pyspark.sql import functions as F
 
 from quartets.registry import query
 from quartets.sources.tables import table
-from quartets.streaming import rates
 
 _LONG = "long"
 
@@ -40,7 +39,7 @@ plain("win_lag", "SELECT event_id, lag(event_id) OVER w AS before, lead(event_id
 plain("win_running", "SELECT p_partkey, CAST(coalesce(sum(p_size) OVER (PARTITION BY p_brand ORDER BY p_partkey ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS begins FROM {part}", tables=("part",))
 plain("win_first", "SELECT event_id, first_value(event_type) OVER w AS first_type, percent_rank() OVER w AS share FROM {events} WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)", tables=("events",))
 plain("set_intersect", "SELECT c_nationkey AS k FROM {customer} INTERSECT SELECT s_nationkey FROM {supplier}", tables=("customer", "supplier"))
-plain("set_except", "SELECT c_custkey AS k FROM {customer} EXCEPT SELECT o_custkey FROM {orders}", tables=("customer", "orders"))
+plain("set_except", "SELECT c_custkey AS k FROM {customer} EXCEPT SELECT o_custkey FROM {orders} WHERE o_totalprice > 200000", tables=("customer", "orders"))
 plain("sort_limit", "SELECT o_orderkey, o_totalprice FROM {orders} ORDER BY o_totalprice DESC, o_orderkey LIMIT 50", tables=("orders",))
 
 
@@ -57,9 +56,9 @@ def join_semi(spark, sf_dir):
     return table(spark, sf_dir, "customer").select("c_custkey", "c_name").join(dear, "c_custkey", "left_semi")
 
 
-@query("join_anti", "SELECT c_custkey, c_name FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)")
+@query("join_anti", "SELECT c_custkey, c_name FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 400000)")
 def join_anti(spark, sf_dir):
-    return table(spark, sf_dir, "customer").select("c_custkey", "c_name").join(table(spark, sf_dir, "orders").select(F.col("o_custkey").alias("c_custkey")), "c_custkey", "left_anti")
+    return table(spark, sf_dir, "customer").select("c_custkey", "c_name").join(table(spark, sf_dir, "orders").where("o_totalprice > 400000").select(F.col("o_custkey").alias("c_custkey")), "c_custkey", "left_anti")
 
 
 @query("join_asof", "SELECT e.event_id, p.event_id AS purchase_id FROM (SELECT * FROM events WHERE event_type = 'error') e ASOF LEFT JOIN (SELECT user_id, ts, max(event_id) AS event_id FROM events WHERE event_type = 'purchase' GROUP BY user_id, ts) p ON e.user_id = p.user_id AND e.ts >= p.ts")
@@ -74,13 +73,3 @@ def join_asof(spark, sf_dir):
 @query("fn_json", "SELECT event_id, (props->>'$.k')::BIGINT AS k FROM events")
 def fn_json(spark, sf_dir):
     return table(spark, sf_dir, "events").select("event_id", F.get_json_object("props", "$.k").cast(_LONG).alias("k"))
-
-
-@query("stream_tumbling", "SELECT time_bucket(INTERVAL '1 hour', ts) AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
-def stream_tumbling(spark, sf_dir):
-    return rates.drain(rates.windowed(rates.events(spark, sf_dir), "1 hour"))
-
-
-@query("stream_sliding", "SELECT start, event_type, count(*) AS n FROM (SELECT event_type, time_bucket(INTERVAL '30 minutes', ts) - k * INTERVAL '30 minutes' AS start FROM events, (SELECT unnest([0, 1]) AS k)) GROUP BY 1, 2")
-def stream_sliding(spark, sf_dir):
-    return rates.drain(rates.windowed(rates.events(spark, sf_dir), "1 hour", "30 minutes"))
