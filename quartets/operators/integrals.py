@@ -1,4 +1,4 @@
-"""Integral kernels: the exact factorised tensor of order tables, and contracted s Gaussians in closed form."""
+"""Integral kernels: the exact factorised tensor of order tables, and s Gaussians of one primitive in closed form."""
 
 from __future__ import annotations
 
@@ -12,11 +12,21 @@ TERMS, SPLIT = 100, 30.0
 
 
 def boys_f0(t: Column) -> Column:
-    """F0(t): exp(-t) * sum of (2t)^k / (2k+1)!!, by Horner's rule, or half the root of pi / t."""
-    acc = F.lit(1.0)
-    for k in range(TERMS - 1, 0, -1):
-        acc = F.lit(1.0) + acc * (2.0 / (2 * k + 1)) * t
-    return F.when(t < SPLIT, F.exp(-t) * acc).otherwise(0.5 * F.sqrt(F.lit(math.pi) / t))
+    """F0(t): exp(-t) * sum of (2t)^k / (2k+1)!!, or half the root of pi / t.
+
+    The sum is taken by Horner's rule within blocks of ten terms and over them, so the expression stays
+    shallow; all terms are positive.
+    """
+    coefficient = [1.0]
+    for k in range(1, TERMS):
+        coefficient.append(coefficient[-1] * 2.0 / (2 * k + 1))
+    total, high = None, F.pow(t, F.lit(10.0))
+    for block in range(TERMS - 10, -1, -10):
+        acc = F.lit(coefficient[block + 9])
+        for k in range(block + 8, block - 1, -1):
+            acc = F.lit(coefficient[k]) + acc * t
+        total = acc if total is None else acc + total * high
+    return F.when(t < SPLIT, F.exp(-t) * total).otherwise(0.5 * F.sqrt(F.lit(math.pi) / t))
 
 
 def usage(lineitem: DataFrame, orders: DataFrame, part: DataFrame) -> DataFrame:

@@ -43,9 +43,17 @@ def screened(pairs: DataFrame, *, salt: int = SALT) -> DataFrame:
 
     Pairs are bucketed by the exponent of v; a bra meets only the buckets that can reach the tolerance,
     by an equi-join; salt deals a crowded bucket to several tasks. What is made is in proportion to what is
-    kept: products within a bucket pair differ by a factor of four at most.
+    kept: products within a bucket pair differ by a factor of four at most. Only (i, j, v) take part; what else
+    the pairs carry is joined to the survivors.
     """
-    cols = [c for c in pairs.columns if c != "tau2"]
+    more = [c for c in pairs.columns if c not in ("i", "j", "v", "tau2")]
+    if more:
+        slim = screened(pairs.select("i", "j", "v", "tau2"), salt=salt)
+        for side in ("bra", "ket"):
+            whole = pairs.select(F.struct(*[c for c in pairs.columns if c != "tau2"]).alias("_whole"))
+            slim = slim.join(whole, (F.col(f"{side}.i") == F.col("_whole.i")) & (F.col(f"{side}.j") == F.col("_whole.j"))).withColumn(side, F.col("_whole")).drop("_whole")
+        return slim.select("bra", "ket")
+    cols = ["i", "j", "v"]
     e = F.floor(F.log2(F.col("v").cast("double"))).cast("int")
     some = pairs.where(F.col("v") > 0).withColumn("_e", e)
     range_ = some.agg(F.min("_e").alias("lo"), F.max("_e").alias("hi"))
