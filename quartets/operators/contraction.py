@@ -26,6 +26,12 @@ def exchange(quartets: DataFrame, density: DataFrame) -> DataFrame:
     return _with(expanded(quartets), density, "j", "l", "d").groupBy(F.col("i"), F.col("k").alias("j")).agg(F.sum(F.col("v") * F.col("d")).alias("v"))
 
 
+def _parts():
+    """The six updates of a quartet: the block (a, b) that is updated by the density block (i, j)."""
+    reads = [("J", "i", "j", "k", "l"), ("J", "k", "l", "i", "j"), ("K", "i", "k", "j", "l"), ("K", "j", "k", "i", "l"), ("K", "i", "l", "j", "k"), ("K", "j", "l", "i", "k")]
+    return F.array(*[F.struct(F.lit(part).alias("part"), F.col(a).alias("a"), F.col(b).alias("b"), F.col(c).alias("i"), F.col(d).alias("j")) for part, a, b, c, d in reads])
+
+
 def six_blocks(quartets: DataFrame, density: DataFrame, *extra: str) -> DataFrame:
     """Updates part, i, j, v: six for each quartet, weighed by its images, before they are made symmetric.
 
@@ -33,12 +39,55 @@ def six_blocks(quartets: DataFrame, density: DataFrame, *extra: str) -> DataFram
     partial sums, so that a block leaves a task once, whatever the number of quartets that touch it.
     """
     w = quartets.withColumn("w", image_count(*[F.col(c) for c in "ijkl"]) * F.col("v"))
-    reads = [("J", "i", "j", "k", "l"), ("J", "k", "l", "i", "j"), ("K", "i", "k", "j", "l"), ("K", "j", "k", "i", "l"), ("K", "i", "l", "j", "k"), ("K", "j", "l", "i", "k")]
-    parts = F.array(*[F.struct(F.lit(part).alias("part"), F.col(a).alias("a"), F.col(b).alias("b"), F.col(c).alias("i"), F.col(d).alias("j")) for part, a, b, c, d in reads])
+    parts = _parts()
     rows = w.select(*extra, "w", F.explode(parts).alias("t")).select(*extra, "w", "t.*").join(density.withColumnRenamed("v", "d"), ["i", "j"])
     return rows.groupBy(*extra, "part", F.col("a").alias("i"), F.col("b").alias("j")).agg(F.sum(F.col("w") * F.col("d")).alias("v"))
 
 
+def direct(quartets: DataFrame, density: DataFrame) -> DataFrame:
+    """six_blocks without a local buffer: every single update is sent to the block's owner, as an ablation."""
+    w = quartets.withColumn("w", image_count(*[F.col(c) for c in "ijkl"]) * F.col("v"))
+    rows = w.select("w", F.explode(_parts()).alias("t")).select("w", "t.*").join(density.withColumnRenamed("v", "d"), ["i", "j"])
+    sent = rows.select("part", F.col("a").alias("i"), F.col("b").alias("j"), (F.col("w") * F.col("d")).alias("v")).repartition("part", "i", "j")
+    return sent.groupBy("part", "i", "j").agg(F.sum("v").alias("v"))
+
+
+def local_buffers(quartets: DataFrame, region: DataFrame, density: DataFrame, *key: str) -> DataFrame:
+    """The updates of six_blocks by one group a worker: its quartets meet the density of its region, fetched once.
+
+    quartets (key, i, j, k, l, v), region (key, row, col). A group keeps a buffer of its region and sends
+    each of its blocks once. Split a worker by more keys where its quartets are too many for one task.
+    """
+    local = region.join(density.select(F.col("i").alias("row"), F.col("j").alias("col"), F.col("v").alias("d")), ["row", "col"])
+    there = local.select(*[F.col(c).alias(f"{c}_") for c in key], "row", "col", "d")
+
+    def run(a, b):
+        import numpy as np
+        import pyarrow as pa
+
+        take = lambda t, c: t.column(c).to_numpy().astype(np.int64)
+        i, j, k, l = (take(a, c) for c in "ijkl")  # noqa: E741
+        ids = np.unique(np.concatenate((i, j, k, l, take(b, "row"), take(b, "col"))))
+        n = len(ids)
+        i, j, k, l, r, c = (np.searchsorted(ids, x) for x in (i, j, k, l, take(b, "row"), take(b, "col")))  # noqa: E741
+        d = np.zeros((n, n), b.column("d").to_numpy().dtype)
+        d[r, c] = b.column("d").to_numpy()
+        same = ((i == k) & (j == l)) | ((i == l) & (j == k))
+        w = a.column("v").to_numpy() * np.where(i == j, 1, 2) * np.where(k == l, 1, 2) * np.where(same, 1, 2)
+        out = []
+        for part, blocks in (("J", ((i, j, k, l), (k, l, i, j))), ("K", ((i, k, j, l), (j, k, i, l), (i, l, j, k), (j, l, i, k)))):
+            f = np.zeros((n, n), np.result_type(w, d))
+            for x, y, p, q in blocks:
+                np.add.at(f, (x, y), w * d[p, q])
+            x, y = np.nonzero(f)
+            out.append(pa.table({"part": pa.array([part] * len(x), pa.string()), "i": ids[x].astype(np.int32), "j": ids[y].astype(np.int32), "v": f[x, y]}))
+        return pa.concat_tables(out)
+
+    kind = quartets.schema["v"].dataType.simpleString()
+    sent = quartets.groupBy(*key).cogroup(there.groupBy(*[f"{c}_" for c in key])).applyInArrow(run, f"part string, i int, j int, v {kind}")
+    return sent.groupBy("part", "i", "j").agg(F.sum("v").alias("v"))
+
+
 def gathered(updates: DataFrame) -> DataFrame:
     """i, j, coulomb, exchange: symmetric matrices from the updates of six_blocks."""
     both = updates.select("part", F.explode(F.array(F.struct("i", "j"), F.struct(F.col("j").alias("i"), F.col("i").alias("j")))).alias("t"), "v").select("part", "t.*", "v")

@@ -70,3 +70,21 @@ def atom_pair_values(pairs: DataFrame, atom_of) -> DataFrame:
     """The greatest value of the shell pairs of two atoms; atom_of maps a shell column to its atom."""
     a, b = atom_of(F.col("i")), atom_of(F.col("j"))
     return pairs.groupBy(F.greatest(a, b).alias("atom_m"), F.least(a, b).alias("atom_n")).agg(F.max("v").alias("v"))
+
+
+def unique_quartet_count(pairs: DataFrame) -> DataFrame:
+    """kept: how many unordered pairs of pairs screened() would make, without making them.
+
+    Values are counted by exponent. For each bra whole exponents above the border are added up; only the
+    border exponents are compared, through counts of equal values.
+    """
+    v = F.col("v").cast("double")
+    values = pairs.where("v > 0").groupBy(v.alias("v"), "tau2").agg(F.count(F.lit(1)).alias("n")).withColumn("e", F.floor(F.log2("v")).cast("int"))
+    sizes = values.groupBy(F.col("e").alias("b")).agg(F.sum("n").alias("m"))  # a row for each exponent, 2100 at most
+    border = values.withColumn("least", F.when(F.col("tau2") > 0, F.ceil(F.log2("tau2")).cast("int") - F.col("e")).otherwise(F.lit(-2000)))
+    sure = border.join(F.broadcast(sizes), F.col("b") > F.col("least")).agg(F.sum(F.col("n") * F.col("m")).alias("c"))
+    near = border.withColumn("b", F.explode(F.array(F.col("least") - 2, F.col("least") - 1, F.col("least"))))
+    other = values.select(F.col("e").alias("b"), F.col("v").alias("w"), F.col("n").alias("m"))
+    near = near.join(other, "b").where(F.col("v") * F.col("w") >= F.col("tau2")).agg(F.sum(F.col("n") * F.col("m")).alias("c"))
+    own = values.agg(F.sum(F.when(F.col("v") * F.col("v") >= F.col("tau2"), F.col("n"))).alias("c"))
+    return sure.unionByName(near).unionByName(own).agg((F.coalesce(F.sum("c"), F.lit(0)) / 2).cast("long").alias("kept"))

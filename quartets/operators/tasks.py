@@ -20,15 +20,23 @@ def candidates(tasks: DataFrame, neighbours: DataFrame) -> DataFrame:
     return tasks.join(left, "m").join(right, "n").where(unique_quartet(F.col("m"), F.col("p"), F.col("n"), F.col("q")))
 
 
-def task_quartets(tasks: DataFrame, pairs: DataFrame, neighbours: DataFrame) -> DataFrame:
-    """m, n, bra, ket of the quartets (m p | n q) that the tasks compute, screened by the values of (m p) and (n q)."""
-    cols = [c for c in pairs.columns if c != "tau2"]
-    both = F.explode(F.array_distinct(F.array(F.struct("i", "j"), F.struct(F.col("j").alias("i"), F.col("i").alias("j"))))).alias("o")
-    ends = pairs.select(both, F.struct(*cols).alias("pair"), "tau2").select(F.col("o.i").alias("m"), F.col("o.j").alias("p"), "pair", "tau2")
-    bra = ends.withColumnRenamed("pair", "bra")
-    ket = ends.select(F.col("m").alias("n"), F.col("p").alias("q"), F.col("pair").alias("ket"))
-    rows = tasks.join(bra, "m").join(ket, "n").where(unique_quartet(F.col("m"), F.col("p"), F.col("n"), F.col("q")))
-    return rows.where(F.col("bra.v").cast("double") * F.col("ket.v").cast("double") >= F.col("tau2"))
+def task_quartets(tasks: DataFrame, pairs: DataFrame) -> DataFrame:
+    """The columns of tasks, bra, ket of the quartets (m p | n q) that they compute, screened by the values of (m p) and (n q).
+
+    Which quartets survive is found by ids and values alone; what else the pairs carry is joined to the survivors.
+    """
+    ends = pairs.select(F.explode(F.array_distinct(F.array(F.struct("i", "j"), F.struct(F.col("j").alias("i"), F.col("i").alias("j"))))).alias("o"), F.struct("i", "j", "v").alias("pair"), "tau2")
+    bra = ends.select(F.col("o.i").alias("m"), F.col("o.j").alias("p"), F.col("pair").alias("bra"), "tau2")
+    ket = ends.select(F.col("o.i").alias("n"), F.col("o.j").alias("q"), F.col("pair").alias("ket"))
+    left = tasks.join(bra, "m").where(parity(F.col("m"), F.col("p")))
+    right = ket.where(parity(F.col("n"), F.col("q"))).withColumnRenamed("n", "n_")
+    tie = (F.col("m") != F.col("n")) | parity(F.col("p"), F.col("q"))
+    rows = left.join(right, (F.col("n") == F.col("n_")) & tie & parity(F.col("m"), F.col("n")) & (F.col("bra.v").cast("double") * F.col("ket.v").cast("double") >= F.col("tau2"))).drop("n_")
+    if [c for c in pairs.columns if c not in ("i", "j", "v", "tau2")]:
+        for side in ("bra", "ket"):
+            whole = pairs.select(F.struct(*[c for c in pairs.columns if c != "tau2"]).alias("_whole"))
+            rows = rows.join(whole, (F.col(f"{side}.i") == F.col("_whole.i")) & (F.col(f"{side}.j") == F.col("_whole.j"))).withColumn(side, F.col("_whole")).drop("_whole")
+    return rows
 
 
 def position(index: Column, n: int, parts: int) -> Column:
@@ -74,7 +82,7 @@ def islands(members: DataFrame, key: list[str], value: str) -> DataFrame:
 def queue_tasks(atoms: DataFrame, atom_pairs: DataFrame, *, chunk: int | None = 5) -> DataFrame:
     """Tasks of the queue baseline: (a, b, c) with a >= b significant and a >= c, and chunks of the last index.
 
-    The last index runs to c, or to b where c = a; an id counts all chunks in order.
+    The last index runs to c, or to b where c = a; numbered() gives the tasks their ids.
     """
     ab = atom_pairs.select("a", "b")
     rows = ab.join(atoms.select(F.col("a").alias("c")), F.col("c") <= F.col("a"))
@@ -83,3 +91,10 @@ def queue_tasks(atoms: DataFrame, atom_pairs: DataFrame, *, chunk: int | None =
     return rows.withColumn("last", last).select("a", "b", "c", "last", F.explode(F.sequence(F.lit(0), n.cast("int") - 1)).alias("chunk")).withColumns(
         {"lo": F.col("chunk") * (chunk or 0) + 1, "hi": F.least(F.col("last"), (F.col("chunk") + 1) * chunk) if chunk else F.col("last")}
     )
+
+
+def numbered(tasks: DataFrame) -> DataFrame:
+    """Queue tasks with consecutive ids from 0, drawn or not, in the order of a, b, c, chunk."""
+    from quartets.operators.geometry import ranked
+
+    return ranked(tasks, "a", "b", "c", "chunk").withColumnRenamed("rank", "task_id")

@@ -57,7 +57,7 @@ def quartets(spark, sf_dir, engine="pairs"):
     if engine == "pairs":
         return valued(pairs.screened(kept))
     work = tasks.enumerate_tasks(indices(spark))
-    return valued(tasks.task_quartets(work, kept, pairs.phi(kept)))
+    return valued(tasks.task_quartets(work, kept))
 
 
 def _split(matrix, name):
@@ -95,14 +95,38 @@ def wl_brand_tensor(spark, sf_dir):
     return fock_of(spark, quartets(spark, sf_dir))
 
 
+def build(spark, sf_dir, rows=ROWS, cols=COLS, split=1):
+    """The new builder: tasks of shell pairs on a grid, density fetched once by region, a buffer for each worker, one flush."""
+    kept = kept_pairs(spark, sf_dir)
+    work = tasks.oversplit(tasks.enumerate_tasks(indices(spark)), N, rows, cols, split)
+    some = tasks.task_quartets(work, kept)
+    some = some.select("worker", "sub", "bra.i", "bra.j", F.col("ket.i").alias("k"), F.col("ket.j").alias("l"), integrals.factorised(F.col("bra.b"), F.col("ket.b")).alias("v"))
+    region = tasks.task_region(work, pairs.phi(kept), "worker", "sub")
+    both = contraction.gathered(contraction.local_buffers(some, region, density(spark), "worker", "sub"))
+    return contraction.fock(core(spark), _split(both, "coulomb"), _split(both, "exchange"))
+
+
 @query("fock_build", ALL + FOCK)
 def fock_build(spark, sf_dir):
-    """The new builder: tasks of shell pairs on a grid, a partial matrix for each worker, one flush."""
-    kept = kept_pairs(spark, sf_dir)
-    work = tasks.grid(tasks.enumerate_tasks(indices(spark)), N, ROWS, COLS)
-    rows = tasks.task_quartets(work, kept, pairs.phi(kept))
-    local = contraction.six_blocks(rows.select("worker", "bra.i", "bra.j", F.col("ket.i").alias("k"), F.col("ket.j").alias("l"), integrals.factorised(F.col("bra.b"), F.col("ket.b")).alias("v")), density(spark), "worker")
-    both = contraction.gathered(local)
+    return build(spark, sf_dir)
+
+
+@query("fock_build_grid", ALL + FOCK)
+def fock_build_grid(spark, sf_dir):
+    """A grid that divides the shells evenly."""
+    return build(spark, sf_dir, 5, 5)
+
+
+@query("fock_build_uneven", ALL + FOCK)
+def fock_build_uneven(spark, sf_dir):
+    """A grid that does not, with blocks cut further for idle executors."""
+    return build(spark, sf_dir, 3, 2, 2)
+
+
+@query("fock_build_direct", ALL + FOCK)
+def fock_build_direct(spark, sf_dir):
+    """Ablation: each update goes to its owner at once."""
+    both = contraction.gathered(contraction.direct(quartets(spark, sf_dir, "tasks"), density(spark)))
     return contraction.fock(core(spark), _split(both, "coulomb"), _split(both, "exchange"))
 
 
@@ -115,21 +139,42 @@ def fock_queue_baseline(spark, sf_dir):
     work = work.withColumn("d", F.explode(F.sequence("lo", "hi")))
     bra = kept.select(F.col("i").alias("a"), F.col("j").alias("b"), F.struct(*cols).alias("bra"), "tau2")
     ket = kept.select(F.col("i").alias("c"), F.col("j").alias("d"), F.struct(*cols).alias("ket"))
-    # (c, d) and (d, c) are one pair: the task list holds d <= c only where c = a is not, so order them
-    rows = work.where("d <= c").join(bra, ["a", "b"]).join(ket, ["c", "d"])
+    # the last index is at most c, so (c, d) is a pair in the order that pairs are kept in
+    rows = work.join(bra, ["a", "b"]).join(ket, ["c", "d"])
     rows = rows.where(F.col("bra.v").cast("double") * F.col("ket.v").cast("double") >= F.col("tau2"))
     return fock_of(spark, valued(rows))
 
 
-@query("fock_bruteforce", ALL + FOCK)
-def fock_bruteforce(spark, sf_dir):
-    rows = contraction.expanded(quartets(spark, sf_dir, "tasks"))
+_WHOLE_T = f"WITH {USE}, {IDX}, {DEN}, t AS (SELECT x.i, x.j, y.i AS k, y.j AS l, sum(x.b * y.b)::BIGINT AS v FROM b x JOIN b y ON x.g = y.g GROUP BY ALL), {JK} "
+
+
+def whole_fock(spark, sf_dir):
+    """Every index tuple, one by one: neither symmetry nor screen."""
+    b = integrals.pair_factor(integrals.usage(*(table(spark, sf_dir, t) for t in ("lineitem", "orders", "part"))))
+    right = b.select(F.col("i").alias("k"), F.col("j").alias("l"), "g", F.col("b").alias("w"))
+    t = b.join(right, "g").groupBy("i", "j", "k", "l").agg(F.sum(F.col("b") * F.col("w")).alias("v"))
     d = density(spark)
-    j = contraction._with(rows, d, "k", "l", "d").groupBy("i", "j").agg(F.sum(F.col("v") * F.col("d")).alias("v"))
-    k = contraction._with(rows, d, "j", "l", "d").groupBy("i", F.col("k").alias("j2")).agg(F.sum(F.col("v") * F.col("d")).alias("v")).withColumnRenamed("j2", "j")
+    j = contraction._with(t, d, "k", "l", "d").groupBy("i", "j").agg(F.sum(F.col("v") * F.col("d")).alias("v"))
+    k = contraction._with(t, d, "j", "l", "d").groupBy("i", F.col("k").alias("j2")).agg(F.sum(F.col("v") * F.col("d")).alias("v")).withColumnRenamed("j2", "j")
     return contraction.fock(core(spark), j, k)
 
 
+@query("fock_bruteforce", _WHOLE_T + FOCK)
+def fock_bruteforce(spark, sf_dir):
+    return whole_fock(spark, sf_dir)
+
+
+_ERR = "SELECT max(abs(w.v - f.v))::BIGINT AS largest, count(*) FILTER (WHERE w.v <> f.v)::BIGINT AS changed FROM"
+
+
+@query("screening_error", f"WITH {USE}, {SIG}, {TEN}, {IDX}, {DEN}, {JK}, f AS ({FOCK}), t0 AS (SELECT x.i, x.j, y.i AS k, y.j AS l, sum(x.b * y.b)::BIGINT AS v FROM b x JOIN b y ON x.g = y.g GROUP BY ALL), cj0 AS (SELECT t0.i, t0.j, sum(t0.v * d.v) AS v FROM t0 JOIN den d ON d.i = k AND d.j = l GROUP BY ALL), ck0 AS (SELECT t0.i, k AS j, sum(t0.v * d.v) AS v FROM t0 JOIN den d ON d.i = t0.j AND d.j = l GROUP BY ALL), w AS ({FOCK.replace('cj', 'cj0').replace('ck', 'ck0')}) {_ERR} w JOIN f USING (i, j)")
+def screening_error(spark, sf_dir):
+    """The screened matrix against all of it."""
+    f, w = wl_brand_tensor(spark, sf_dir), whole_fock(spark, sf_dir).withColumnRenamed("v", "w")
+    both = f.join(w, ["i", "j"], "full").select(F.abs(F.coalesce("w", F.lit(0)) - F.coalesce("v", F.lit(0))).alias("d"))
+    return both.agg(F.max("d").cast("long").alias("largest"), F.sum((F.col("d") != 0).cast("long")).alias("changed"))
+
+
 @query("coulomb_j", ALL + "SELECT i, j, v::BIGINT AS v FROM cj")
 def coulomb_j(spark, sf_dir):
     return contraction.coulomb(quartets(spark, sf_dir), density(spark))
@@ -189,9 +234,8 @@ def phi_stats(spark, sf_dir):
 
 @query("unique_quartets", ALL + f"SELECT count(*)::BIGINT AS kept, {N * (N + 1) // 2 * (N * (N + 1) // 2 + 1) // 2}::BIGINT AS possible FROM e WHERE i >= j AND k >= l AND (i > k OR (i = k AND j >= l))")
 def unique_quartets(spark, sf_dir):
-    kept = kept_pairs(spark, sf_dir).drop("b")
     n = F.lit(N).cast("long")
-    return pairs.screened(kept).agg(F.count(F.lit(1)).alias("kept")).withColumn("possible", symmetry.unique_counts(n)[0])
+    return pairs.unique_quartet_count(kept_pairs(spark, sf_dir)).withColumn("possible", symmetry.unique_counts(n)[0])
 
 
 @query("task_cost", PAIRS + f", {IDX}, s AS (SELECT i AS m, count(*) AS c FROM sig GROUP BY i) SELECT x.m, y.m AS n, (a.c * b.c)::BIGINT AS candidates FROM ix x JOIN ix y ON {_par('x.m', 'y.m')} JOIN s a ON a.m = x.m JOIN s b ON b.m = y.m")
@@ -207,7 +251,7 @@ _WORKER = f"((((m - 1 + 1) * {ROWS} - 1) // {N}) * {COLS} + (((n - 1 + 1) * {COL
 
 def costs(spark, sf_dir):
     kept = kept_pairs(spark, sf_dir).drop("b")
-    rows = tasks.task_quartets(tasks.enumerate_tasks(indices(spark)), kept, pairs.phi(kept))
+    rows = tasks.task_quartets(tasks.enumerate_tasks(indices(spark)), kept)
     return tasks.grid(rows.groupBy("m", "n").agg(F.count(F.lit(1)).alias("cost")), N, ROWS, COLS)
 
 

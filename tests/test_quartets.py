@@ -14,7 +14,7 @@ def rows(df):
 def test_all_ways_to_the_fock_matrix_agree(spark, sf_dir):
     q = registry.queries()
     want = rows(q["wl_brand_tensor"](spark, sf_dir).select("i", "j", "v"))
-    for name in ("fock_build", "fock_queue_baseline", "fock_bruteforce"):
+    for name in ("fock_build", "fock_build_grid", "fock_build_uneven", "fock_build_direct", "fock_queue_baseline"):
         assert rows(q[name](spark, sf_dir).select("i", "j", "v")) == want
     d = {(i, j): v for i, j, v in want}
     assert all(d[j, i] == v for (i, j), v in d.items())
