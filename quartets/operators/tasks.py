@@ -49,6 +49,14 @@ def grid(tasks: DataFrame, n: int, rows: int, cols: int, *, first: int = 1) -> D
     return tasks.withColumn("worker", position(F.col("m") - first, n, rows) * cols + position(F.col("n") - first, n, cols))
 
 
+def square_grid(tasks: DataFrame, n: int, p: int, *, first: int = 1) -> DataFrame:
+    """grid with as many rows as columns."""
+    side = round(p**0.5)
+    if side * side != p:
+        raise ValueError(f"{p} is no square")
+    return grid(tasks, n, side, side, first=first)
+
+
 def oversplit(tasks: DataFrame, n: int, rows: int, cols: int, k: int, *, first: int = 1) -> DataFrame:
     """grid with k x k sub-blocks for each worker, as separate Spark tasks that idle executors may take."""
     fine = (position(F.col("m") - first, n, rows * k) % k) * k + position(F.col("n") - first, n, cols * k) % k

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from quartets.operators import contraction, integrals, linalg, pairs, schedule, symmetry, tasks
 from quartets.registry import query
+from quartets.sources.tables import kept as stored
 from quartets.sources.tables import table
 
 #: Fixed values of the workload: brands, tolerance as a share of the greatest pair value, worker grid.
@@ -23,7 +24,8 @@ def payload(spark, sf_dir):
 
 
 def kept_pairs(spark, sf_dir, convention="rooted"):
-    return pairs.significant(payload(spark, sf_dir), TAU, relative=True, convention=convention)
+    """The screened pairs, stored: a build reads them several times and computes them once."""
+    return stored(pairs.significant(payload(spark, sf_dir), TAU, relative=True, convention=convention))
 
 
 def neighbours(spark, sf_dir):
@@ -86,7 +88,7 @@ ALL = f"WITH {USE}, {SIG}, {TEN}, {IDX}, {DEN}, {JK} "
 PAIRS = f"WITH {USE}, {SIG} "
 
 
-def _par(a, b):
+def _PAR_SQL(a, b):
     return f"(CASE WHEN {a} >= {b} THEN ({a} + {b}) % 2 = 0 ELSE ({a} + {b}) % 2 = 1 END)"
 
 
@@ -238,14 +240,14 @@ def unique_quartets(spark, sf_dir):
     return pairs.unique_quartet_count(kept_pairs(spark, sf_dir)).withColumn("possible", symmetry.unique_counts(n)[0])
 
 
-@query("task_cost", PAIRS + f", {IDX}, s AS (SELECT i AS m, count(*) AS c FROM sig GROUP BY i) SELECT x.m, y.m AS n, (a.c * b.c)::BIGINT AS candidates FROM ix x JOIN ix y ON {_par('x.m', 'y.m')} JOIN s a ON a.m = x.m JOIN s b ON b.m = y.m")
+@query("task_cost", PAIRS + f", {IDX}, s AS (SELECT i AS m, count(*) AS c FROM sig GROUP BY i) SELECT x.m, y.m AS n, (a.c * b.c)::BIGINT AS candidates FROM ix x JOIN ix y ON {_PAR_SQL('x.m', 'y.m')} JOIN s a ON a.m = x.m JOIN s b ON b.m = y.m")
 def task_cost(spark, sf_dir):
     size = neighbours(spark, sf_dir).groupBy("m").agg(F.count(F.lit(1)).alias("c"))
     work = tasks.enumerate_tasks(indices(spark)).join(size, "m").join(size.select(F.col("m").alias("n"), F.col("c").alias("c2")), "n")
     return work.select("m", "n", (F.col("c") * F.col("c2")).alias("candidates"))
 
 
-_KEPT = f"kept AS (SELECT e.i AS m, e.j AS p, e.k AS n, e.l AS q FROM e WHERE {_par('e.i', 'e.k')} AND {_par('e.i', 'e.j')} AND {_par('e.k', 'e.l')} AND (e.i <> e.k OR {_par('e.j', 'e.l')}))"
+_KEPT = f"kept AS (SELECT e.i AS m, e.j AS p, e.k AS n, e.l AS q FROM e WHERE {_PAR_SQL('e.i', 'e.k')} AND {_PAR_SQL('e.i', 'e.j')} AND {_PAR_SQL('e.k', 'e.l')} AND (e.i <> e.k OR {_PAR_SQL('e.j', 'e.l')}))"
 _WORKER = f"((((m - 1 + 1) * {ROWS} - 1) // {N}) * {COLS} + (((n - 1 + 1) * {COLS} - 1) // {N}))::INT"
 
 
@@ -280,12 +282,12 @@ def central_queue(spark, sf_dir):
     return schedule.central_queue(costs(spark, sf_dir), ROWS * COLS, order=["m", "n"])
 
 
-@query("grid_partition", f"WITH {IDX}, tk AS (SELECT x.m, y.m AS n FROM ix x JOIN ix y ON {_par('x.m', 'y.m')}) SELECT {_WORKER} AS worker, count(*)::BIGINT AS tasks FROM tk GROUP BY 1")
+@query("grid_partition", f"WITH {IDX}, tk AS (SELECT x.m, y.m AS n FROM ix x JOIN ix y ON {_PAR_SQL('x.m', 'y.m')}) SELECT {_WORKER} AS worker, count(*)::BIGINT AS tasks FROM tk GROUP BY 1")
 def grid_partition(spark, sf_dir):
     return tasks.grid(tasks.enumerate_tasks(indices(spark)), N, ROWS, COLS).groupBy("worker").agg(F.count(F.lit(1)).alias("tasks"))
 
 
-_TK = f"{IDX}, tk AS (SELECT m, n, {_WORKER} AS worker FROM (SELECT x.m, y.m AS n FROM ix x JOIN ix y ON {_par('x.m', 'y.m')}))"
+_TK = f"{IDX}, tk AS (SELECT m, n, {_WORKER} AS worker FROM (SELECT x.m, y.m AS n FROM ix x JOIN ix y ON {_PAR_SQL('x.m', 'y.m')}))"
 _REGION = f"""{_TK}, pr AS (SELECT DISTINCT worker, m, j FROM tk JOIN sig ON i = m), pc AS (SELECT DISTINCT worker, n, j FROM tk JOIN sig ON i = n),
 region AS (SELECT worker, m AS row, j AS col FROM pr UNION SELECT worker, n, j FROM pc UNION SELECT pr.worker, pr.j, pc.j FROM pr JOIN pc USING (worker))"""
 

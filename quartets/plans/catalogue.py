@@ -1,3 +1,3 @@
 """Imports every module that registers queries."""
 
-from quartets.plans import brand, molecules, points, published, relations, streams, surround  # noqa: F401
+from quartets.plans import brand, measures, molecules, points, published, relations, streams, surround  # noqa: F401

@@ -106,7 +106,7 @@ def udtf_images(spark, sf_dir):
     return found.groupBy("i", "j").agg(F.count(F.lit(1)).alias("n"), F.sum("v").alias("total"))
 
 
-@query("udtf_quartets", f"WITH {IDX}, par AS (SELECT x.m AS a, y.m AS b FROM ix x JOIN ix y ON {brand._par('x.m', 'y.m')}) SELECT t.a AS m, t.b AS n, count(*)::BIGINT AS quartets FROM par t JOIN par x ON x.a = t.a JOIN par y ON y.a = t.b WHERE t.a <> t.b OR {brand._par('x.b', 'y.b')} GROUP BY t.a, t.b")
+@query("udtf_quartets", f"WITH {IDX}, par AS (SELECT x.m AS a, y.m AS b FROM ix x JOIN ix y ON {brand._PAR_SQL('x.m', 'y.m')}) SELECT t.a AS m, t.b AS n, count(*)::BIGINT AS quartets FROM par t JOIN par x ON x.a = t.a JOIN par y ON y.a = t.b WHERE t.a <> t.b OR {brand._PAR_SQL('x.b', 'y.b')} GROUP BY t.a, t.b")
 def udtf_quartets(spark, sf_dir):
     """The quartets of a task by a table function; counted."""
     from pyspark.sql.functions import udtf
