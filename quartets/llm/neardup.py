@@ -265,7 +265,7 @@ def across(named: DataFrame, sized: DataFrame, bags: DataFrame, similarity: floa
     Members outside the main label meet all members, in cells of about BLOCK by BLOCK texts; each cell is a
     group of its own, so no task holds a bucket and no pair becomes a row.
     """
-    both = named.join(sized, "bucket").withColumn("rows", F.ceil(F.col("others") / BLOCK)).withColumn("cols", F.ceil(F.col("members") / BLOCK))
+    both = split_join(named, sized, "bucket").withColumn("rows", F.ceil(F.col("others") / BLOCK)).withColumn("cols", F.ceil(F.col("members") / BLOCK))
     row, col = F.pmod(F.xxhash64("key", F.lit("r")), F.col("rows")), F.pmod(F.xxhash64("key", F.lit("c")), F.col("cols"))
     every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.col(n) - 1))
     ones = both.where("label <> main").select("bucket", row.alias("r"), every("cols").alias("c"), F.lit(True).alias("one"), "key", "label")
@@ -340,7 +340,7 @@ def classes(docs: DataFrame, *, text: str = "text", id_col: str = "doc_id", simi
     ends = named.groupBy("bucket").agg(F.min("label").alias("l1"), F.max("label").alias("l2")).where("l1 <> l2").select("bucket")
     mixed = stored(split_join(named, ends, "bucket"), members)
     sized = _sized(mixed)
-    few = mixed.join(sized.where(F.col("members") <= FEW).select("bucket"), "bucket")
+    few = split_join(mixed, sized.where(F.col("members") <= FEW).select("bucket"), "bucket")
     other = few.select("bucket", F.col("key").alias("b"), F.col("label").alias("label_b"))
     pairs = few.join(other, "bucket").where("key < b and label <> label_b").select(F.col("key").alias("a"), "b").distinct()
     new = stored(pairs.join(led, ["a", "b"], "left_anti"), led)
