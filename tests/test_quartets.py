@@ -53,7 +53,7 @@ def test_purification_equals_eigenvectors(spark):
     for r in d.collect():
         got[r.i, r.j] = r.v
     w = np.linalg.eigh(a)[1][:, :3]
-    assert steps < 60 and abs(got - w @ w.T).max() < 1e-6
+    assert steps < 60 and abs(got - w @ w.T).max() < 1e-9
 
 
 def test_ranges_and_schedules(spark, sf_dir):
