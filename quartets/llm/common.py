@@ -55,9 +55,14 @@ def stored(df: DataFrame, *old: DataFrame) -> DataFrame:
     return out
 
 
-def bucketed(df: DataFrame, key: str) -> DataFrame:
-    """stored(df) in buckets by a key, as many as shuffles have partitions: joins by the key don't shuffle it again."""
+def bucketed(df: DataFrame, key: str, deal: bool = False) -> DataFrame:
+    """stored(df) in buckets by a key, as many as shuffles have partitions: joins by the key don't shuffle it again.
+
+    ``deal`` shuffles df by the key first, where no aggregation has: a task then writes one file.
+    """
     spark = df.sparkSession
+    if deal:
+        df = df.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), key)
     name = f"stored_{uuid.uuid4().hex}"
     path = f"{shared_folder(spark)}/{name}"
     df.write.bucketBy(int(spark.conf.get("spark.sql.shuffle.partitions")), key).option("path", path).option("compression", "zstd").saveAsTable(name)

@@ -5,7 +5,8 @@
    with one such anchor are a piece, a string of bounded size; equal windows have equal anchors, whatever
    document holds them, so an anchor seen once needs an index only if its piece may hold a window twice: its
    anchor then rules on after a window that begins with it. Only (text, anchor, place) is shuffled here.
-3. Pieces of the other anchors are cut out, and equal pieces are one piece with a count: all of it repeats.
+3. Pieces of the other anchors are named by their md5, and equal pieces are one piece with a count: all of it
+   repeats. Names and places are stored and shuffled; the bytes of a piece are cut out once, for its block.
 4. Distinct pieces are dealt by anchor to blocks of bounded size. A block sorts the suffixes of its pieces,
    takes the Burrows-Wheeler transform and keeps its runs: where the preceding symbol changes between two
    neighbours in suffix order, both ends of the run are sampled and their longest common prefix is the
@@ -95,22 +96,37 @@ def pieces_of(texts: DataFrame, length: int, gram: int) -> DataFrame:
     return texts.select("key", "text").mapInArrow(run, "key binary, anchor long, start int, windows int, twice boolean")
 
 
-def cut_out(texts: DataFrame, length: int) -> DataFrame:
-    """key, anchor, start, piece from texts with their list ``places``."""
+def _cuts(batch, size):
+    """Parts of at most 2000 of the list in the third column, with their texts: (key, [(entry, its bytes)])."""
+    for i, x in enumerate(_texts(batch, 1)):
+        raw, key, some = x.tobytes(), batch.column(0)[i].as_py(), batch.column(2)[i].as_py()
+        for s in range(0, len(some), 2000):
+            yield key, [(p, raw[p["start"] : p["start"] + size(p)]) for p in some[s : s + 2000]]
+
+
+def named(texts: DataFrame, length: int) -> DataFrame:
+    """key, anchor, start, size, id of the pieces at the list ``places`` of texts; a piece's md5 is its id."""
 
     def run(batches):
         for batch in batches:
-            for i, x in enumerate(_texts(batch, 1)):
-                raw = x.tobytes()
-                places = batch.column(2)[i].as_py()
-                for s in range(0, len(places), 2000):
-                    some = places[s : s + 2000]
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array([batch.column(0)[i].as_py()] * len(some), pa.binary()), pa.array([p["anchor"] for p in some], pa.int64()), pa.array([p["start"] for p in some], pa.int32()), pa.array([raw[p["start"] : p["start"] + p["windows"] + length - 1] for p in some], pa.binary())],
-                        names=["key", "anchor", "start", "piece"],
-                    )
+            for key, some in _cuts(batch, lambda p: p["windows"] + length - 1):
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array([key] * len(some), pa.binary()), pa.array([p["anchor"] for p, _ in some], pa.int64()), pa.array([p["start"] for p, _ in some], pa.int32()), pa.array([len(raw) for _, raw in some], pa.int32()), pa.array([hashlib.md5(raw).digest() for _, raw in some], pa.binary())],
+                    names=["key", "anchor", "start", "size", "id"],
+                )
 
-    return texts.select("key", "text", "places").mapInArrow(run, "key binary, anchor long, start int, piece binary")
+    return texts.select("key", "text", "places").mapInArrow(run, "key binary, anchor long, start int, size int, id binary")
+
+
+def cut_out(texts: DataFrame) -> DataFrame:
+    """anchor, id, piece from texts with their list ``cuts``."""
+
+    def run(batches):
+        for batch in batches:
+            for _, some in _cuts(batch, lambda p: p["size"]):
+                yield pa.RecordBatch.from_arrays([pa.array([p["anchor"] for p, _ in some], pa.int64()), pa.array([p["id"] for p, _ in some], pa.binary()), pa.array([raw for _, raw in some], pa.binary())], names=["anchor", "id", "piece"])
+
+    return texts.select("key", "text", "cuts").mapInArrow(run, "anchor long, id binary, piece binary")
 
 
 class RunIndex:
@@ -194,25 +210,30 @@ def spans_in(texts: DataFrame, length: int, gram: int) -> DataFrame:
     places = pieces_of(texts, length, gram)
     often = stored(places.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.max("twice").alias("twice")).where("n > 1 or twice").select("anchor"))
     mine = places.drop("twice").join(often, "anchor").groupBy("key").agg(F.collect_list(F.struct("anchor", "start", "windows")).alias("places"))
-    found = stored(cut_out(texts.join(mine, "key"), length).withColumn("id", F.unhex(F.md5("piece"))))
-    distinct = stored(found.groupBy("id").agg(F.first("anchor").alias("anchor"), F.first("piece").alias("piece"), F.count(F.lit(1)).alias("n")))
-    owners = stored(found.select("id", "key", "start"), found, often)
-    per = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("pieces"), F.sum(F.octet_length("piece")).alias("bytes"), F.max("n").alias("most"))
+    found = stored(named(texts.join(mine, "key"), length), often)
+    place = F.min(F.struct("key", "start")).alias("place")
+    distinct = stored(found.groupBy("id").agg(F.first("anchor").alias("anchor"), F.first("size").alias("size"), place, F.count(F.lit(1)).alias("n")))
+    per = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("pieces"), F.sum("size").alias("bytes"), F.max("n").alias("most"))
     per = stored(per.where("pieces > 1 or most = 1"))  # one piece, once: it may hold a window twice
     calm = F.col("pieces") <= CROWD if gram < length else F.lit(True)
     totals = per.agg(F.sum(F.when(calm, F.col("bytes"))).alias("calm"), F.count(F.when(~calm, 1)).alias("crowded")).first()
     some = split_join(distinct, per.select("anchor", "pieces"), "anchor")
-    spans = indexed(some.where(calm), length, max(1, -(-(totals["calm"] or 0) // BLOCK)))
+
+    def pieces(which):
+        cut = F.struct("anchor", "id", F.col("place.start").alias("start"), "size")
+        return cut_out(texts.join(some.where(which).groupBy(F.col("place.key").alias("key")).agg(F.collect_list(cut).alias("cuts")), "key"))
+
+    spans = indexed(pieces(calm), length, max(1, -(-(totals["calm"] or 0) // BLOCK)))
     if totals["crowded"]:
-        again = stored(some.where(~calm).select(F.col("id").alias("key"), F.col("piece").alias("text")))
+        again = bucketed(pieces(~calm).select(F.col("id").alias("key"), F.col("piece").alias("text")), "key", deal=True)
         spans = spans.unionByName(spans_in(again, length, length - (length - gram) // 4).withColumnRenamed("key", "id"))
     spans = stored(spans)
     once = distinct.where("n = 1").select("id")
-    whole = distinct.where("n > 1").select("id", F.array(F.struct(F.lit(0).alias("at"), F.octet_length("piece").alias("size"))).alias("spans"))
-    owned = owners.join(spans.join(once, "id", "left_semi").unionByName(whole), "id")
+    whole = distinct.where("n > 1").select("id", F.array(F.struct(F.lit(0).alias("at"), "size")).alias("spans"))
+    owned = found.select("id", "key", "start").join(spans.join(once, "id", "left_semi").unionByName(whole), "id")
     moved = F.transform("spans", lambda s: F.struct((s["at"] + F.col("start")).alias("at"), s["size"].alias("size")))
     out = stored(owned.select("key", moved.alias("spans")).groupBy("key").agg(F.flatten(F.collect_list("spans")).alias("spans")))
-    release(distinct, owners, per, spans, *([again] if totals["crowded"] else []))
+    release(distinct, found, per, spans, *([again] if totals["crowded"] else []))
     return out
 
 
