@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 
 #: Ways that the rows of one bucket of pair values are dealt to tasks.
 SALT = 8
+#: Steps an octave by which the counting screen groups pair values.
+FINE = 32
 
 
 def max_value(pairs: DataFrame) -> DataFrame:
@@ -38,22 +40,23 @@ def phi_stats(neighbours: DataFrame) -> DataFrame:
     return size.join(shared, "m", "left").select("m", "size", "span", F.coalesce("shared", F.lit(0)).cast("long").alias("shared"))
 
 
-def screened(pairs: DataFrame, *, salt: int = SALT) -> DataFrame:
+def screened(pairs: DataFrame, *, salt: int = SALT, carry: bool = False) -> DataFrame:
     """bra, ket (structs of pairs) of each unordered pair of pairs whose value product reaches tau2.
 
     Pairs are bucketed by the exponent of v; a bra meets only the buckets that can reach the tolerance,
     by an equi-join; salt deals a crowded bucket to several tasks. What is made is in proportion to what is
     kept: products within a bucket pair differ by a factor of four at most. Only (i, j, v) take part; what else
-    the pairs carry is joined to the survivors.
+    the pairs carry is joined to the survivors, or goes along (carry), which is less to move where it is a few
+    numbers and most pairs have many partners.
     """
     more = [c for c in pairs.columns if c not in ("i", "j", "v", "tau2")]
-    if more:
+    if more and not carry:
         slim = screened(pairs.select("i", "j", "v", "tau2"), salt=salt)
         for side in ("bra", "ket"):
             whole = pairs.select(F.struct(*[c for c in pairs.columns if c != "tau2"]).alias("_whole"))
             slim = slim.join(whole, (F.col(f"{side}.i") == F.col("_whole.i")) & (F.col(f"{side}.j") == F.col("_whole.j"))).withColumn(side, F.col("_whole")).drop("_whole")
         return slim.select("bra", "ket")
-    cols = ["i", "j", "v"]
+    cols = ["i", "j", "v", *more]
     e = F.floor(F.log2(F.col("v").cast("double"))).cast("int")
     some = pairs.where(F.col("v") > 0).withColumn("_e", e)
     range_ = some.agg(F.min("_e").alias("lo"), F.max("_e").alias("hi"))
@@ -75,16 +78,19 @@ def atom_pair_values(pairs: DataFrame, atom_of) -> DataFrame:
 def unique_quartet_count(pairs: DataFrame) -> DataFrame:
     """kept: how many unordered pairs of pairs screened() would make, without making them.
 
-    Values are counted by exponent. For each bra whole exponents above the border are added up; only the
-    border exponents are compared, through counts of equal values.
+    Values are counted by FINE steps of their logarithm an octave. Steps whose sum lies safely above the
+    tolerance count as a whole; only the few at the border are compared, through counts of equal values.
     """
     v = F.col("v").cast("double")
-    values = pairs.where("v > 0").groupBy(v.alias("v"), "tau2").agg(F.count(F.lit(1)).alias("n")).withColumn("e", F.floor(F.log2("v")).cast("int"))
-    sizes = values.groupBy(F.col("e").alias("b")).agg(F.sum("n").alias("m"))  # a row for each exponent, 2100 at most
-    border = values.withColumn("least", F.when(F.col("tau2") > 0, F.ceil(F.log2("tau2")).cast("int") - F.col("e")).otherwise(F.lit(-2000)))
-    sure = border.join(F.broadcast(sizes), F.col("b") > F.col("least")).agg(F.sum(F.col("n") * F.col("m")).alias("c"))
-    near = border.withColumn("b", F.explode(F.array(F.col("least") - 2, F.col("least") - 1, F.col("least"))))
-    other = values.select(F.col("e").alias("b"), F.col("v").alias("w"), F.col("n").alias("m"))
-    near = near.join(other, "b").where(F.col("v") * F.col("w") >= F.col("tau2")).agg(F.sum(F.col("n") * F.col("m")).alias("c"))
+    step = lambda x: F.log2(x) * FINE
+    values = pairs.where("v > 0").groupBy(v.alias("v"), "tau2").agg(F.count(F.lit(1)).alias("n")).withColumn("s", F.floor(step("v")).cast("int"))
+    # the step that the partner's has to reach; a rounded logarithm can be one step off, hence the margins
+    values = values.withColumn("least", F.when(F.col("tau2") > 0, F.ceil(step("tau2")).cast("int") - F.col("s") + 1).otherwise(F.lit(-2200 * FINE)))
+    steps = values.groupBy("s", "least").agg(F.sum("n").alias("n"))  # bounded by the range of doubles, not by the data
+    other = steps.select(F.col("s").alias("b"), F.col("n").alias("m"))
+    sure = steps.join(F.broadcast(other), F.col("b") >= F.col("least")).agg(F.sum(F.col("n") * F.col("m")).alias("c"))
+    near = values.withColumn("b", F.explode(F.array(*[F.col("least") - k for k in range(1, 6)])))
+    kets = values.select(F.col("s").alias("b"), F.col("v").alias("w"), F.col("n").alias("m"))
+    near = near.join(kets, "b").where(F.col("v") * F.col("w") >= F.col("tau2")).agg(F.sum(F.col("n") * F.col("m")).alias("c"))
     own = values.agg(F.sum(F.when(F.col("v") * F.col("v") >= F.col("tau2"), F.col("n"))).alias("c"))
     return sure.unionByName(near).unionByName(own).agg((F.coalesce(F.sum("c"), F.lit(0)) / 2).cast("long").alias("kept"))

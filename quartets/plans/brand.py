@@ -327,7 +327,12 @@ def symmetry_printed_gap(spark, sf_dir):
     return _printed(indices(spark).where("m <= 8")).withColumn("orbits", F.lit(666).cast("long"))
 
 
-@query("symmetry_printed_gap_whole")
+_ORBITS = f"""{IDX}, four AS (SELECT m.m, p.m AS p, n.m AS n, q.m AS q FROM ix m, ix p, ix n, ix q),
+orb AS (SELECT *, 100 * greatest(m, p) + least(m, p) AS bra, 100 * greatest(n, q) + least(n, q) AS ket FROM four)"""
+
+
+@query("symmetry_printed_gap_whole", f"""WITH {_ORBITS}, c AS (SELECT x.m AS a, y.m AS b FROM ix x, ix y WHERE (x.m > y.m AND (x.m + y.m) % 2 = 0) OR (x.m < y.m AND (x.m + y.m) % 2 = 1))
+SELECT count(*)::BIGINT AS selected, (SELECT count(DISTINCT (greatest(bra, ket), least(bra, ket))) FROM orb)::BIGINT AS orbits FROM c mn JOIN c mp ON mp.a = mn.a JOIN c nq ON nq.a = mn.b""")
 def symmetry_printed_gap_whole(spark, sf_dir):
     """What the printed rule selects of all indices, and the orbits that there are."""
     s = indices(spark)
@@ -347,7 +352,11 @@ def unique_quartets_cover(spark, sf_dir):
     return _cover(indices(spark).where("m <= 8"))
 
 
-@query("unique_quartets_cover_whole")
+_RULE = "CASE WHEN {0} >= {1} THEN ({0} + {1}) % 2 = 0 ELSE ({0} + {1}) % 2 = 1 END"
+
+
+@query("unique_quartets_cover_whole", f"""WITH {_ORBITS} SELECT count(*)::BIGINT AS selected, count(DISTINCT (greatest(bra, ket), least(bra, ket)))::BIGINT AS orbits FROM orb
+WHERE {_RULE.format("m", "n")} AND {_RULE.format("m", "p")} AND {_RULE.format("n", "q")} AND (m <> n OR {_RULE.format("p", "q")})""")
 def unique_quartets_cover_whole(spark, sf_dir):
     """The same of all indices."""
     return _cover(indices(spark))

@@ -9,6 +9,7 @@ from quartets.registry import query
 from quartets.sources.tables import table
 
 _PTS = "pts AS (SELECT vec_id AS atom, embedding[1]::DOUBLE * 24 AS x, embedding[2]::DOUBLE * 24 AS y, embedding[3]::DOUBLE * 24 AS z, 0.5::DOUBLE + 0.15::DOUBLE * label AS e FROM embeddings WHERE vec_id < {n})"
+_ALL_PTS = _PTS.removesuffix(" WHERE vec_id < {n})") + ")"
 _GP = """gp AS (SELECT a.atom AS i, b.atom AS j, a.e + b.e AS p, (a.e * a.x + b.e * b.x) / (a.e + b.e) AS x, (a.e * a.y + b.e * b.y) / (a.e + b.e) AS y, (a.e * a.z + b.e * b.z) / (a.e + b.e) AS z,
   pow(2 * a.e / pi(), 0.75) * pow(2 * b.e / pi(), 0.75) * exp(-a.e * b.e / (a.e + b.e) * ((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) + (a.z - b.z) * (a.z - b.z))) AS k FROM pts a JOIN pts b ON a.atom >= b.atom),
 gv AS (SELECT *, 2 * pow(pi(), 2.5) / (p * p * sqrt(2 * p)) * k * k AS v FROM gp)"""
@@ -28,7 +29,7 @@ def atoms_cluster(spark, sf_dir):
     return cluster(spark, sf_dir, 24)
 
 
-@query("atoms_cluster_whole")
+@query("atoms_cluster_whole", f"WITH {_ALL_PTS} SELECT * FROM pts")
 def atoms_cluster_whole(spark, sf_dir):
     return cluster(spark, sf_dir)
 
@@ -43,16 +44,19 @@ def wl_cluster3d_survivors(spark, sf_dir):
     return _survivors(cluster(spark, sf_dir, 24))
 
 
-@query("wl_cluster3d_survivors_whole")
+@query("wl_cluster3d_survivors_whole", f"""WITH {_ALL_PTS}, {_GP}, ts AS (SELECT unnest([1e-6, 1e-10])::DOUBLE AS t),
+line AS (SELECT t, v AS x, 1 AS has, 0 AS asks, 0 AS own FROM gv, ts UNION ALL SELECT t, t * t / v, 0, 1, (v * v >= t * t)::INT FROM gv, ts WHERE v > 0),
+run AS (SELECT *, sum(has) OVER (PARTITION BY t ORDER BY x DESC, asks ROWS UNBOUNDED PRECEDING) AS ahead FROM line)
+SELECT t AS tau, ((sum(ahead) FILTER (asks = 1) + sum(own)) // 2)::BIGINT AS kept FROM run GROUP BY t""")
 def wl_cluster3d_survivors_whole(spark, sf_dir):
-    return _survivors(cluster(spark, sf_dir))
+    """Survivors of all points, counted without making them: there are hundreds of millions for 500 points."""
+    return _survivors(cluster(spark, sf_dir), pairs.unique_quartet_count)
 
 
-def _survivors(atoms):
+def _survivors(atoms, count=lambda some: pairs.screened(some).agg(F.count(F.lit(1)).alias("kept"))):
     out = None
     for tau in (1e-6, 1e-10):
-        some = pairs.significant(integrals.gaussian_pair(atoms), tau)
-        one = pairs.screened(some).agg(F.lit(tau).alias("tau"), F.count(F.lit(1)).alias("kept"))
+        one = count(pairs.significant(integrals.gaussian_pair(atoms), tau)).select(F.lit(tau).alias("tau"), "kept")
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -64,12 +68,14 @@ def eri_gaussian_s(spark, sf_dir):
 
 @query("eri_gaussian_s_whole")
 def eri_gaussian_s_whole(spark, sf_dir):
-    return _gaussian_quartets(cluster(spark, sf_dir))
+    """Of all points, by bra: the kets that survive and the sum of their integrals, whose many values are not kept."""
+    rows = _gaussian_quartets(cluster(spark, sf_dir), carry=True)
+    return rows.groupBy("i", "j").agg(F.count(F.lit(1)).alias("kets"), F.round(F.sum("v"), 6).alias("total"))
 
 
-def _gaussian_quartets(atoms):
+def _gaussian_quartets(atoms, *, carry=False):
     some = pairs.significant(integrals.gaussian_pair(atoms), 1e-6)
-    return pairs.screened(some).select("bra.i", "bra.j", F.col("ket.i").alias("k"), F.col("ket.j").alias("l"), F.round(integrals.gaussian_s(), 8).alias("v"))
+    return pairs.screened(some, carry=carry).select("bra.i", "bra.j", F.col("ket.i").alias("k"), F.col("ket.j").alias("l"), F.round(integrals.gaussian_s(), 8).alias("v"))
 
 
 @query("model_efficiency", """WITH m AS (SELECT p, 1e-6::DOUBLE * 100 * 90000 / (8 * p) * 5.29 AS t_comp, 4 * 5.29::DOUBLE * 10 * 90000 / p AS v1, 2 * 5.29::DOUBLE * pow(8 + 300 / sqrt(p) * 2, 2) AS v2 FROM (SELECT unnest([1, 4, 16, 64, 256, 1024, 90000])::DOUBLE AS p))

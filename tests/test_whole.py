@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from quartets import registry
 from quartets.operators import integrals
+from quartets.plans import points
 
 VECTORS = [(i, [math.sin(7.1 * i) / 9, math.cos(3.3 * i) / 9, math.sin(1.7 * i + 1) / 9], i % 4) for i in range(30)]
 
@@ -41,12 +42,19 @@ def test_all_points_are_used(spark, few, monkeypatch):
     assert q["atoms_cluster_whole"](spark, few).count() == len(VECTORS)
     got = {r.tau: r.kept for r in q["wl_cluster3d_survivors_whole"](spark, few).collect()}
     assert got == {tau: len(kept(tau)) for tau in (1e-6, 1e-10)}
-    values = {(r.i, r.j, r.k, r.l): r.v for r in q["eri_gaussian_s_whole"](spark, few).collect()}
     want = {}
     for a, b in kept(1e-6):
         t = a[2] * b[2] / (a[2] + b[2]) * sum((c - d) ** 2 for c, d in zip(a[3], b[3]))
         want[*a[:2], *b[:2]] = 2 * math.pi**2.5 / (a[2] * b[2] * math.sqrt(a[2] + b[2])) * a[4] * b[4] * math.exp(-t)
-    assert values.keys() == want.keys() and all(abs(values[k] - want[k]) < 2e-8 for k in want)
+    for carry in (True, False):
+        values = {(r.i, r.j, r.k, r.l): r.v for r in points._gaussian_quartets(points.cluster(spark, few), carry=carry).collect()}
+        assert values.keys() == want.keys() and all(abs(values[k] - want[k]) < 2e-8 for k in want)
+    bras = {(r.i, r.j): (r.kets, r.total) for r in q["eri_gaussian_s_whole"](spark, few).collect()}
+    sums: dict = {}
+    for (i, j, *_), v in want.items():
+        n, t = sums.get((i, j), (0, 0.0))
+        sums[i, j] = (n + 1, t + v)
+    assert bras.keys() == sums.keys() and all(bras[k][0] == sums[k][0] and abs(bras[k][1] - sums[k][1]) < 1e-6 + 1e-8 * sums[k][0] for k in sums)
     assert max(k[0] for k in want) == 29
 
 
