@@ -65,9 +65,15 @@ def gaussian_pair(atoms: DataFrame) -> DataFrame:
     return out.withColumn("v", 2 * math.pi**2.5 / (F.col("p") * F.col("p") * F.sqrt(2 * F.col("p"))) * F.col("k") * F.col("k"))
 
 
-def gaussian_s(bra: str = "bra", ket: str = "ket") -> Column:
-    """(ij|kl) of normalised s functions from the structs of two pairs."""
+def gaussian_s_parts(bra: str = "bra", ket: str = "ket") -> tuple[Column, Column]:
+    """The factor in front of the Boys function and its argument, to be bound as columns of their own before use."""
     b, k = (lambda c: F.col(f"{bra}.{c}")), (lambda c: F.col(f"{ket}.{c}"))
     p, q = b("p"), k("p")
     r2 = sum((b(c) - k(c)) * (b(c) - k(c)) for c in "xyz")
-    return 2 * math.pi**2.5 / (p * q * F.sqrt(p + q)) * b("k") * k("k") * boys_f0(p * q / (p + q) * r2)
+    return 2 * math.pi**2.5 / (p * q * F.sqrt(p + q)) * b("k") * k("k"), p * q / (p + q) * r2
+
+
+def gaussian_s(bra: str = "bra", ket: str = "ket") -> Column:
+    """(ij|kl) of normalised s functions from the structs of two pairs."""
+    front, t = gaussian_s_parts(bra, ket)
+    return front * boys_f0(t)

@@ -75,7 +75,9 @@ def eri_gaussian_s_whole(spark, sf_dir):
 
 def _gaussian_quartets(atoms, *, carry=False):
     some = pairs.significant(integrals.gaussian_pair(atoms), 1e-6)
-    return pairs.screened(some, carry=carry).select("bra.i", "bra.j", F.col("ket.i").alias("k"), F.col("ket.j").alias("l"), F.round(integrals.gaussian_s(), 8).alias("v"))
+    front, t = integrals.gaussian_s_parts()
+    rows = pairs.screened(some, carry=carry).select("bra.i", "bra.j", F.col("ket.i").alias("k"), F.col("ket.j").alias("l"), front.alias("front"), t.alias("t"))
+    return rows.select("i", "j", "k", "l", F.round(F.col("front") * integrals.boys_f0(F.col("t")), 8).alias("v"))
 
 
 @query("model_efficiency", """WITH m AS (SELECT p, 1e-6::DOUBLE * 100 * 90000 / (8 * p) * 5.29 AS t_comp, 4 * 5.29::DOUBLE * 10 * 90000 / p AS v1, 2 * 5.29::DOUBLE * pow(8 + 300 / sqrt(p) * 2, 2) AS v2 FROM (SELECT unnest([1, 4, 16, 64, 256, 1024, 90000])::DOUBLE AS p))
