@@ -8,6 +8,20 @@ from pyspark.sql import functions as F
 from quartets.operators.symmetry import image_count, images
 
 
+#: Weighed sums of whole numbers: they outgrow what a double, and at last a long, holds exactly.
+WHOLE = "decimal(38,0)"
+
+
+def _whole(matrix: DataFrame) -> bool:
+    return matrix.schema["v"].dataType.simpleString().startswith(("int", "bigint", "decimal"))
+
+
+def _weighed(quartets: DataFrame):
+    """The value of a quartet times the number of its images."""
+    v = F.col("v").cast(WHOLE) if _whole(quartets) else F.col("v")
+    return image_count(*[F.col(c) for c in "ijkl"]) * v
+
+
 def _with(rows: DataFrame, density: DataFrame, a: str, b: str, name: str) -> DataFrame:
     d = density.select(F.col("i").alias(a), F.col("j").alias(b), F.col("v").alias(name))
     return rows.join(d, [a, b])
@@ -38,7 +52,7 @@ def six_blocks(quartets: DataFrame, density: DataFrame, *extra: str) -> DataFram
     Each update is joined to the one density block that it reads; the scatter is one aggregation with
     partial sums, so that a block leaves a task once, whatever the number of quartets that touch it.
     """
-    w = quartets.withColumn("w", image_count(*[F.col(c) for c in "ijkl"]) * F.col("v"))
+    w = quartets.withColumn("w", _weighed(quartets))
     parts = _parts()
     rows = w.select(*extra, "w", F.explode(parts).alias("t")).select(*extra, "w", "t.*").join(density.withColumnRenamed("v", "d"), ["i", "j"])
     return rows.groupBy(*extra, "part", F.col("a").alias("i"), F.col("b").alias("j")).agg(F.sum(F.col("w") * F.col("d")).alias("v"))
@@ -46,7 +60,7 @@ def six_blocks(quartets: DataFrame, density: DataFrame, *extra: str) -> DataFram
 
 def direct(quartets: DataFrame, density: DataFrame) -> DataFrame:
     """six_blocks without a local buffer: every single update is sent to the block's owner, as an ablation."""
-    w = quartets.withColumn("w", image_count(*[F.col(c) for c in "ijkl"]) * F.col("v"))
+    w = quartets.withColumn("w", _weighed(quartets))
     rows = w.select("w", F.explode(_parts()).alias("t")).select("w", "t.*").join(density.withColumnRenamed("v", "d"), ["i", "j"])
     sent = rows.select("part", F.col("a").alias("i"), F.col("b").alias("j"), (F.col("w") * F.col("d")).alias("v")).repartition("part", "i", "j")
     return sent.groupBy("part", "i", "j").agg(F.sum("v").alias("v"))
@@ -70,20 +84,25 @@ def local_buffers(quartets: DataFrame, region: DataFrame, density: DataFrame, *k
         ids = np.unique(np.concatenate((i, j, k, l, take(b, "row"), take(b, "col"))))
         n = len(ids)
         i, j, k, l, r, c = (np.searchsorted(ids, x) for x in (i, j, k, l, take(b, "row"), take(b, "col")))  # noqa: E741
-        d = np.zeros((n, n), b.column("d").to_numpy().dtype)
-        d[r, c] = b.column("d").to_numpy()
+        v, near = a.column("v").to_numpy(), b.column("d").to_numpy()
+        if whole and 8 * max(map(int, np.abs(v)), default=0) * max(map(int, np.abs(near)), default=0) * 4 * max(len(v), 1) >= 2**62:
+            v, near = v.astype(object), near.astype(object)
+        d = np.zeros((n, n), near.dtype)
+        d[r, c] = near
         same = ((i == k) & (j == l)) | ((i == l) & (j == k))
-        w = a.column("v").to_numpy() * np.where(i == j, 1, 2) * np.where(k == l, 1, 2) * np.where(same, 1, 2)
+        w = v * np.where(i == j, 1, 2) * np.where(k == l, 1, 2) * np.where(same, 1, 2)
         out = []
         for part, blocks in (("J", ((i, j, k, l), (k, l, i, j))), ("K", ((i, k, j, l), (j, k, i, l), (i, l, j, k), (j, l, i, k)))):
             f = np.zeros((n, n), np.result_type(w, d))
             for x, y, p, q in blocks:
                 np.add.at(f, (x, y), w * d[p, q])
             x, y = np.nonzero(f)
-            out.append(pa.table({"part": pa.array([part] * len(x), pa.string()), "i": ids[x].astype(np.int32), "j": ids[y].astype(np.int32), "v": f[x, y]}))
+            v = pa.array(map(int, f[x, y]), pa.decimal128(38, 0)) if whole else pa.array(f[x, y])
+            out.append(pa.table({"part": pa.array([part] * len(x), pa.string()), "i": ids[x].astype(np.int32), "j": ids[y].astype(np.int32), "v": v}))
         return pa.concat_tables(out)
 
-    kind = quartets.schema["v"].dataType.simpleString()
+    whole = _whole(quartets)
+    kind = WHOLE if whole else quartets.schema["v"].dataType.simpleString()
     sent = quartets.groupBy(*key).cogroup(there.groupBy(*[f"{c}_" for c in key])).applyInArrow(run, f"part string, i int, j int, v {kind}")
     return sent.groupBy("part", "i", "j").agg(F.sum("v").alias("v"))
 
@@ -92,7 +111,9 @@ def gathered(updates: DataFrame) -> DataFrame:
     """i, j, coulomb, exchange: symmetric matrices from the updates of six_blocks."""
     both = updates.select("part", F.explode(F.array(F.struct("i", "j"), F.struct(F.col("j").alias("i"), F.col("i").alias("j")))).alias("t"), "v").select("part", "t.*", "v")
     total = both.groupBy("i", "j").agg(F.sum(F.when(F.col("part") == "J", F.col("v"))).alias("cj"), F.sum(F.when(F.col("part") == "K", F.col("v"))).alias("ck"))
-    return total.select("i", "j", (F.coalesce("cj", F.lit(0)) / 4).alias("coulomb"), (F.coalesce("ck", F.lit(0)) / 8).alias("exchange"))
+    # whole sums divide without a rest
+    part = lambda c, n: (F.coalesce(c, F.lit(0)) / n).cast(WHOLE) if _whole(updates) else F.coalesce(c, F.lit(0)) / n
+    return total.select("i", "j", part("cj", 4).alias("coulomb"), part("ck", 8).alias("exchange"))
 
 
 def fock(core: DataFrame, j: DataFrame, k: DataFrame, *, exchange_scale: float | int = 1) -> DataFrame:

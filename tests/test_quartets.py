@@ -66,3 +66,22 @@ def test_ranges_and_schedules(spark, sf_dir):
     assert total / 6 <= steal <= fixed
     drawn = schedule.central_queue(costs, 6, order=["m", "n"]).agg(F.sum("draws")).first()[0]
     assert drawn == costs.count() + 6
+
+
+def test_great_whole_numbers_stay_exact(spark):
+    from quartets.operators import contraction
+
+    big = [(i, j, k, l, 2**55 + 977 * i + 31 * j + 7 * k + l) for i in range(3) for j in range(i + 1) for k in range(i + 1) for l in range(k + 1) if (i, j) >= (k, l)]
+    q = spark.createDataFrame(big, "i int, j int, k int, l int, v long")
+    d = {(i, j): 1 + (i * j) % 3 for i in range(3) for j in range(3)}
+    dens = spark.createDataFrame([(*x, v) for x, v in d.items()], "i int, j int, v long")
+    cj, ck = {}, {}
+    for i, j, k, l, v in big:
+        for a, b, c, e in {(i, j, k, l), (j, i, k, l), (i, j, l, k), (j, i, l, k), (k, l, i, j), (k, l, j, i), (l, k, i, j), (l, k, j, i)}:
+            cj[a, b] = cj.get((a, b), 0) + v * d[c, e]
+            ck[a, c] = ck.get((a, c), 0) + v * d[b, e]
+    workers = q.withColumn("worker", F.lit(0))
+    region = dens.select(F.lit(0).alias("worker"), F.col("i").alias("row"), F.col("j").alias("col"))
+    for updates in (contraction.six_blocks(q, dens), contraction.direct(q, dens), contraction.local_buffers(workers, region, dens, "worker")):
+        got = {(r.i, r.j): (int(r.coulomb), int(r.exchange)) for r in contraction.gathered(updates).collect()}
+        assert got == {x: (cj[x], ck[x]) for x in cj}
