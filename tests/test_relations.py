@@ -1,5 +1,6 @@
 import duckdb
 import pytest
+from pyspark.errors import AnalysisException
 
 from quartets import registry
 
@@ -18,6 +19,22 @@ def test_equals_sql(spark, sf_dir, name):
     assert sorted(str(tuple(r)) for r in out.select(*sorted(out.columns)).collect()) == sorted(map(str, want))
 
 
+MOVED: list[str] = ["agg_pivot"]
+
+
+@pytest.mark.parametrize("name", MOVED)
+def test_reads_a_given_table(spark, sf_dir, name):
+    con = duckdb.connect()
+    for t in TABLES:
+        con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{sf_dir}/{t}.parquet'")
+    out = registry.queries()[name](spark, sf_dir)
+    names = sorted(out.columns, key=str.lower)
+    want = con.sql(f"SELECT {', '.join(names)} FROM ({registry.oracle_sql()[name]})").fetchall()
+    assert want and sorted(str(tuple(r)) for r in out.select(*names).collect()) == sorted(map(str, want))
+    with pytest.raises(AnalysisException):
+        registry.queries()[name](spark, "/nowhere").collect()
+
+
 def test_published_claims(spark, sf_dir):
     q = registry.queries()
     assert {r.molecule: r.cores for r in q["crossover_cores"](spark, sf_dir).collect()} == {"P120": 768, "P180": 108, "L302": 1728, "L434": 3072}
