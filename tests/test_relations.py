@@ -19,7 +19,7 @@ def test_equals_sql(spark, sf_dir, name):
     assert sorted(str(tuple(r)) for r in out.select(*sorted(out.columns)).collect()) == sorted(map(str, want))
 
 
-MOVED: list[str] = ["agg_pivot"]
+MOVED: list[str] = ["agg_pivot", "balance_table"]
 
 
 @pytest.mark.parametrize("name", MOVED)
