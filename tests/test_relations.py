@@ -20,7 +20,7 @@ def test_equals_sql(spark, sf_dir, name):
     assert sorted(str(tuple(r)) for r in out.select(*sorted(out.columns)).collect()) == sorted(map(str, want))
 
 
-MOVED: list[str] = ["agg_pivot", "balance_table", "basis_census", "block_matmul", "block_owner", "blocks_roundtrip", "boys_f0", "calls_table", "congruence", "coo_matmul"]
+MOVED: list[str] = ["agg_pivot", "balance_table", "basis_census", "block_matmul", "block_owner", "blocks_roundtrip", "boys_f0", "calls_table", "congruence", "coo_matmul", "crossover_cores"]
 
 
 @pytest.mark.parametrize("name", MOVED)
@@ -38,6 +38,6 @@ def test_reads_a_given_table(spark, sf_dir, name):
 
 def test_published_claims(spark, sf_dir):
     q = registry.queries()
-    assert {r.molecule: r.cores for r in q["crossover_cores"](spark, sf_dir).collect()} == {"P120": 768, "P180": 108, "L302": 1728, "L434": 3072}
+    assert {r.molecule: r.cores for r in published.crossover(published.times(spark), "new", "queue").collect()} == {"P120": 768, "P180": 108, "L302": 1728, "L434": 3072}
     assert {(r.molecule, r.shells, r.functions) for r in published.census(published.formula_atoms(spark)).collect()} == {("P120", 648, 1464), ("P180", 990, 2250), ("L302", 1206, 2410), ("L434", 1734, 3466), ("P36", 180, 396), ("L32", 126, 250)}
     assert [r.pct for r in q["purify_share"](spark, sf_dir).orderBy("cores").collect()] == [1.09, 2.47, 3.46, 6.39, 9.92, 14.3, 14.39]
