@@ -20,7 +20,7 @@ def test_equals_sql(spark, sf_dir, name):
     assert sorted(str(tuple(r)) for r in out.select(*sorted(out.columns)).collect()) == sorted(map(str, want))
 
 
-MOVED: list[str] = ["agg_pivot", "balance_table", "basis_census", "block_matmul", "block_owner", "blocks_roundtrip", "boys_f0", "calls_table", "congruence", "coo_matmul", "crossover_cores"]
+MOVED: list[str] = ["agg_pivot", "balance_table", "basis_census", "block_matmul", "block_owner", "blocks_roundtrip", "boys_f0", "calls_table", "congruence", "coo_matmul", "crossover_cores", "density_delta"]
 
 
 @pytest.mark.parametrize("name", MOVED)
