@@ -35,8 +35,10 @@ def plain():
 def test_totals_beyond_a_long(spark, great, sf_dir):
     f, h, d = plain()
     q = registry.queries()
-    trace = sum(f[i, i] for i in range(1, 26))
-    assert trace > 2**63
+    trace, energy = sum(f[i, i] for i in range(1, 26)), sum(v * (h.get(x, 0) + f.get(x, 0)) for x, v in d.items())
+    assert min(trace, energy) > 2**63
     assert [(int(r.asymmetry), int(r.trace)) for r in q["fock_invariants"](spark, great).collect()] == [(0, trace)]
+    assert [int(r.energy) for r in q["scf_energy"](spark, great).collect()] == [energy]
     # what fits stays a long, as in SQL
     assert q["fock_invariants"](spark, sf_dir).dtypes == [("asymmetry", "bigint"), ("trace", "bigint")]
+    assert q["scf_energy"](spark, sf_dir).dtypes == [("energy", "bigint")]
