@@ -70,12 +70,13 @@ def local_buffers(quartets: DataFrame, region: DataFrame, density: DataFrame, *k
     """The updates of six_blocks by one group a worker: its quartets meet the density of its region, fetched once.
 
     quartets (key, i, j, k, l, v), region (key, row, col). A group keeps a buffer of its region and sends
-    each of its blocks once. Split a worker by more keys where its quartets are too many for one task.
+    each of its blocks once, to the buffer of its worker, the first key, which is flushed once. Split a worker
+    by more keys where its quartets are too many for one task, or by who runs them.
     """
     local = region.join(density.select(F.col("i").alias("row"), F.col("j").alias("col"), F.col("v").alias("d")), ["row", "col"])
     there = local.select(*[F.col(c).alias(f"{c}_") for c in key], "row", "col", "d")
 
-    def run(a, b):
+    def run(group, a, b):
         import numpy as np
         import pyarrow as pa
 
@@ -98,13 +99,14 @@ def local_buffers(quartets: DataFrame, region: DataFrame, density: DataFrame, *k
                 np.add.at(f, (x, y), w * d[p, q])
             x, y = np.nonzero(f)
             v = pa.array(map(int, f[x, y]), pa.decimal128(38, 0)) if whole else pa.array(f[x, y])
-            out.append(pa.table({"part": pa.array([part] * len(x), pa.string()), "i": ids[x].astype(np.int32), "j": ids[y].astype(np.int32), "v": v}))
+            out.append(pa.table({"owner": pa.array([group[0].as_py()] * len(x), pa.int32()), "part": pa.array([part] * len(x), pa.string()), "i": ids[x].astype(np.int32), "j": ids[y].astype(np.int32), "v": v}))
         return pa.concat_tables(out)
 
     whole = _whole(quartets)
     kind = WHOLE if whole else quartets.schema["v"].dataType.simpleString()
-    sent = quartets.groupBy(*key).cogroup(there.groupBy(*[f"{c}_" for c in key])).applyInArrow(run, f"part string, i int, j int, v {kind}")
-    return sent.groupBy("part", "i", "j").agg(F.sum("v").alias("v"))
+    sent = quartets.groupBy(*key).cogroup(there.groupBy(*[f"{c}_" for c in key])).applyInArrow(run, f"owner int, part string, i int, j int, v {kind}")
+    flushed = sent.groupBy("owner", "part", "i", "j").agg(F.sum("v").alias("v"))
+    return flushed.groupBy("part", "i", "j").agg(F.sum("v").alias("v"))
 
 
 def gathered(updates: DataFrame) -> DataFrame:

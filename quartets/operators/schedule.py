@@ -33,16 +33,17 @@ def load_balance(workers: DataFrame) -> DataFrame:
     return workers.agg((F.max("busy") / F.avg("busy")).alias("balance"))
 
 
-def stolen(costs: dict[int, list[float]], rows: int, cols: int, *, share: float = 0.5, count: int | None = None, fetch: dict[int, float] | None = None, flush: float = 0.0) -> pd.DataFrame:
+def stolen(costs: dict[int, list[float]], rows: int, cols: int, *, share: float = 0.5, count: int | None = None, fetch: dict[int, float] | None = None, flush: float = 0.0, log: list | None = None) -> pd.DataFrame:
     """Exact simulation: worker, finish, busy, tasks, steals, victims, atomics.
 
     The worker whose clock is least goes on: it pops its front task, or, with none left, looks along the grid
     from the start of its own row and takes a share (rounded up) or a count from the back of the first queue
     that has work. A new victim costs a copy of its buffer and a flush of the buffer held before; the first
     fetch of a worker's own buffer is on its clock from the start, a last flush at the end.
+    log: takes (worker, owner, place in the owner's list) of each task in the order of their starts.
     """
     p, fetch = rows * cols, fetch or {}
-    queues = {w: list(costs.get(w, [])) for w in range(p)}
+    queues = {w: [(c, w, k) for k, c in enumerate(costs.get(w, []))] for w in range(p)}
     head = [0] * p
     busy, done, steals, atomics, victims = [0.0] * p, [0] * p, [0] * p, [0] * p, [[] for _ in range(p)]
     finish, current = [0.0] * p, [None] * p
@@ -66,7 +67,9 @@ def stolen(costs: dict[int, list[float]], rows: int, cols: int, *, share: float
                 now += fetch.get(rich, 0.0) + (flush if current[w] is not None else 0.0)
                 current[w] = rich
                 victims[w].append(rich)
-        cost = queues[w][head[w]]
+        cost, *task = queues[w][head[w]]
+        if log is not None:
+            log.append((w, *task))
         head[w] += 1
         atomics[w] += 1
         busy[w], done[w] = busy[w] + cost, done[w] + 1
@@ -74,9 +77,13 @@ def stolen(costs: dict[int, list[float]], rows: int, cols: int, *, share: float
     return pd.DataFrame({"worker": range(p), "finish": finish, "busy": busy, "tasks": done, "steals": steals, "victims": [len(set(v)) for v in victims], "atomics": atomics})
 
 
+def _queued(tasks: DataFrame) -> DataFrame:
+    return tasks.groupBy("worker").agg(F.array_sort(F.collect_list(F.struct("m", "n", "cost"))).alias("queue"))
+
+
 def stealing(tasks: DataFrame, rows: int, cols: int, **options) -> DataFrame:
     """stolen() of a task list: it needs one clock for all, so costs alone, not tasks, go to one group."""
-    lists = tasks.groupBy("worker").agg(F.transform(F.array_sort(F.collect_list(F.struct("m", "n", "cost"))), lambda x: x["cost"].cast("double")).alias("costs"))
+    lists = _queued(tasks).select("worker", F.transform("queue", lambda x: x["cost"].cast("double")).alias("costs"))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         return stolen({int(w): list(map(float, c)) for w, c in zip(pdf["worker"], pdf["costs"], strict=True)}, rows, cols, **options)
@@ -84,6 +91,17 @@ def stealing(tasks: DataFrame, rows: int, cols: int, **options) -> DataFrame:
     return lists.groupBy(F.lit(0).alias("_one")).applyInPandas(lambda pdf: run(pdf), "worker int, finish double, busy double, tasks long, steals long, victims long, atomics long")
 
 
+def runners(tasks: DataFrame, rows: int, cols: int, **options) -> DataFrame:
+    """worker, m, n, ran: the worker that runs each task of a list after stealing, by the schedule of stolen()."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        queues, log = dict(zip(pdf["worker"], pdf["queue"], strict=True)), []
+        stolen({w: [float(x["cost"]) for x in q] for w, q in queues.items()}, rows, cols, log=log, **options)
+        return pd.DataFrame([(v, queues[v][k]["m"], queues[v][k]["n"], w) for w, v, k in log], columns=["worker", "m", "n", "ran"])
+
+    return _queued(tasks).groupBy(F.lit(0).alias("_one")).applyInPandas(lambda pdf: run(pdf), "worker int, m int, n int, ran int")
+
+
 def drawn(costs: list[float], p: int, access: float = 0.0) -> pd.DataFrame:
     """Exact simulation of one counter from which p workers draw: worker, finish, busy, draws.
 
